@@ -1,4 +1,8 @@
-"""Queries and their SQL twins."""
+"""All queries of the library and their DuckDB twins."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from __future__ import annotations
+
+from .queries import methods
+
+QUERIES = {**methods.QUERIES}
+ORACLES = {**methods.ORACLES}
