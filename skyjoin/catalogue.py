@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .queries import methods
+from .queries import methods, surround
 
-QUERIES = {**methods.QUERIES}
-ORACLES = {**methods.ORACLES}
+QUERIES = {**methods.QUERIES, **surround.QUERIES}
+ORACLES = {**methods.ORACLES, **surround.ORACLES}

@@ -52,17 +52,22 @@ def position_name(ra: Column, dec: Column) -> Column:
     return F.concat(F.lit("J"), F.replace(sexagesimal_ra(ra), F.lit(":"), F.lit("")), F.replace(sexagesimal_dec(dec), F.lit(":"), F.lit("")))
 
 
+def epoch_micros(ts: Column) -> Column:
+    """Microseconds since 1970 of a time without a zone; one with a zone counts by the session's clock."""
+    return F.timestamp_diff("MICROSECOND", F.lit("1970-01-01").cast("timestamp_ntz"), ts.cast("timestamp_ntz"))
+
+
 def julian_date(ts: Column) -> Column:
-    return F.unix_micros(ts) / F.lit(86_400e6) + 2_440_587.5
+    return epoch_micros(ts) / F.lit(86_400e6) + 2_440_587.5
 
 
 def modified_julian_date(ts: Column) -> Column:
-    return F.unix_micros(ts) / F.lit(86_400e6) + 40_587.0
+    return epoch_micros(ts) / F.lit(86_400e6) + 40_587.0
 
 
 def night(ts: Column) -> Column:
     """The date on which an observing night began: days change at noon."""
-    return F.to_date(F.timestamp_seconds(F.unix_seconds(ts) - 43_200))
+    return F.to_date(ts.cast("timestamp_ntz") - F.expr("INTERVAL 12 HOURS"))
 
 
 def proper_motion(ra: Column, dec: Column, ra_mas: Column, dec_mas: Column, years: Column) -> tuple[Column, Column]:

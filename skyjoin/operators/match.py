@@ -77,7 +77,7 @@ def match_pairs(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfi
         both = points(ref, "ref", *extra).crossJoin(points(sam, "sam", *extra))  # a disc of the whole sphere
         return both.select("ref_id", "sam_id", separation_of(config.formula).alias("sep_deg"))
     r, s = points(ref, "ref", *extra, *((radius,) if radius else ())), points(sam, "sam", *extra)
-    near = F.abs(F.unix_micros(f"ref_{time_col}") - F.unix_micros(f"sam_{time_col}")) <= int(time_tol * 1e6) if time_tol is not None else None
+    near = F.abs(F.timestamp_diff("MICROSECOND", F.col(f"ref_{time_col}"), F.col(f"sam_{time_col}"))) <= int(time_tol * 1e6) if time_tol is not None else None
     first = {"smaller": lambda: choose_reference(ref, sam), "larger": lambda: not choose_reference(ref, sam), "first": lambda: True, "second": lambda: False}[config.build_ref]() or radius
     theta = F.col(f"ref_{radius}") if radius else config.theta
     if first:
