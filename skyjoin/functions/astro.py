@@ -16,7 +16,7 @@ def normalise_catalog(df: DataFrame, mode: str = "drop", ra: str = "ra", dec: st
     if mode == "drop":
         return out.where("valid").drop("valid")
     if mode == "fail":
-        checked = F.when(ok, F.col(dec)).otherwise(F.raise_error(F.concat(F.lit("bad position "), F.col(ra).cast("string"), F.lit(" "), F.col(dec).cast("string"))))
+        checked = F.when(ok, F.col(dec)).otherwise(F.raise_error(F.concat(F.lit("bad position "), F.coalesce(F.col(ra).cast("string"), F.lit("null")), F.lit(" "), F.coalesce(F.col(dec).cast("string"), F.lit("null")))))
         return out.withColumn(dec, checked.cast("double")).drop("valid")
     raise ValueError(f"no mode {mode}")
 

@@ -8,8 +8,6 @@ from pyspark.sql import types as T
 
 from ..cells import Cells
 
-POSITIONS = T.StructType([T.StructField("ra", T.DoubleType()), T.StructField("dec", T.DoubleType()), T.StructField("bad", T.StringType())])
-
 
 def read_catalog(spark: SparkSession, path: str, fmt: str = "parquet", schema: T.StructType | str | None = None, columns: list[str] | None = None, recursive: bool = False, **options) -> DataFrame:
     """A file, a folder or a glob of any built-in format; a folder of many files is one catalog. Only `columns` are read."""
@@ -18,12 +16,12 @@ def read_catalog(spark: SparkSession, path: str, fmt: str = "parquet", schema: T
     return df.select(*columns) if columns else df
 
 
-def read_positions_text(spark: SparkSession, path: str, sep: str = " ") -> DataFrame:
-    """Lines `ra dec`, separated by blanks: (obs_id, ra, dec). Lines of another form are left out; a line's number is not
-    kept by a distributed reader, so obs_id is a unique number in file order within a partition."""
-    rows = spark.read.csv(path, sep=sep, schema=POSITIONS, mode="PERMISSIVE", columnNameOfCorruptRecord="bad", ignoreLeadingWhiteSpace=True, ignoreTrailingWhiteSpace=True)
-    good = rows.where(F.col("ra").isNotNull() & F.col("dec").isNotNull())
-    return good.select(F.monotonically_increasing_id().alias("obs_id"), "ra", "dec")
+def read_positions_text(spark: SparkSession, path: str) -> DataFrame:
+    """Lines `ra dec`, separated by blanks: (obs_id, ra, dec). Lines of another form are left out; a distributed reader
+    does not number lines, so obs_id is a unique number in file order within a partition."""
+    part = F.split(F.trim("value"), r"\s+")
+    rows = spark.read.text(path).select(F.get(part, F.lit(0)).try_cast("double").alias("ra"), F.get(part, F.lit(1)).try_cast("double").alias("dec"), F.size(part).alias("n"))
+    return rows.where("n = 2 and ra is not null and dec is not null").select(F.monotonically_increasing_id().alias("obs_id"), "ra", "dec")
 
 
 def extract_positions(df: DataFrame, text: str) -> DataFrame:
