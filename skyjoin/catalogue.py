@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from .queries import methods, surround
+from .ship import shipped
 
-QUERIES = {**methods.QUERIES, **surround.QUERIES}
+QUERIES = {name: shipped(query) for name, query in (methods.QUERIES | surround.QUERIES).items()}
 ORACLES = {**methods.ORACLES, **surround.ORACLES}
