@@ -4,7 +4,8 @@ from __future__ import annotations
 
 from math import radians, sin
 
-from pyspark.sql import Column
+import pandas as pd
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 FORMULAS = ("haversine", "chord", "vincenty")
@@ -77,3 +78,21 @@ def cap_area(theta: Column) -> Column:
     """Square degrees inside a disc."""
     s = F.sin(F.radians(theta) / 2)
     return s * s * 4 * F.pi() * F.pow(F.degrees(F.lit(1.0)), F.lit(2.0))
+
+
+def mean_direction(df: DataFrame, key: str, ra: str = "ra", dec: str = "dec") -> DataFrame:
+    """(key, ra, dec): the mean direction of each group by built-in aggregates, which combine before the shuffle."""
+    g = df.select(key, *(v.alias(n) for v, n in zip(unit_vector(F.col(ra), F.col(dec)), "xyz", strict=True))).groupBy(key).agg(*(F.avg(n).alias(n) for n in "xyz"))
+    r = F.sqrt(F.col("x") * F.col("x") + F.col("y") * F.col("y") + F.col("z") * F.col("z"))
+    return g.select(key, F.pmod(F.degrees(F.atan2("y", "x")), F.lit(360.0)).alias("ra"), F.degrees(F.asin(F.col("z") / r)).alias("dec"))
+
+
+def mean_direction_pandas(df: DataFrame, key: str, ra: str = "ra", dec: str = "dec") -> DataFrame:
+    """The same by grouped pandas aggregates, which gather each group in a worker: a twin for tests."""
+    @F.pandas_udf("double")
+    def mean(v: pd.Series) -> float:
+        return v.mean()
+
+    g = df.select(key, *(v.alias(n) for v, n in zip(unit_vector(F.col(ra), F.col(dec)), "xyz", strict=True))).groupBy(key).agg(*(mean(n).alias(n) for n in "xyz"))
+    r = F.sqrt(F.col("x") * F.col("x") + F.col("y") * F.col("y") + F.col("z") * F.col("z"))
+    return g.select(key, F.pmod(F.degrees(F.atan2("y", "x")), F.lit(360.0)).alias("ra"), F.degrees(F.asin(F.col("z") / r)).alias("dec"))

@@ -11,7 +11,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
-from ..cells import Cells, HealpixCells
+from ..cells import Cells, HealpixCells, LatLonCells
 from ..fixtures import LEVEL, THETA
 from ..functions.geometry import separation, within
 from .replicate import assign_cell, replicate
@@ -144,6 +144,25 @@ def unique_pairs(pairs: DataFrame) -> DataFrame:
     return pairs.join(one("ref"), "ref_id", "left_semi").join(one("sam"), "sam_id", "left_semi").select("ref_id", "sam_id", "sep_deg")
 
 
+def common_sky(ref: DataFrame, sam: DataFrame, theta: float = THETA, step: float = 2.0) -> tuple[DataFrame, DataFrame]:
+    """Both catalogs without the points whose coarse grid cells the other does not come near.
+
+    The occupied cells of either side, 16,200 at most for two degrees whatever the catalogs' size, become a literal of
+    a byte a cell."""
+    scheme = LatLonCells(step)
+    if scheme.across * scheme.up > 200_000:
+        raise ValueError("a step this small has too many cells for a literal")
+
+    def near(df: DataFrame, other: DataFrame) -> DataFrame:
+        occupied = bytearray(scheme.across * scheme.up)
+        for r in scheme.assign(other.select("ra", "dec"), "ra", "dec").select("sid").distinct().collect():
+            occupied[r.sid] = 1
+        flags, one = F.lit(bytes(occupied)), F.lit(b"\x01")
+        return df.where(F.exists(scheme.cells_over(F.col("ra"), F.col("dec"), theta), lambda c: F.substr(flags, (c + 1).cast("int"), F.lit(1)) == one))
+
+    return near(ref, sam), near(sam, ref)
+
+
 def cross_match_many(pivot: DataFrame, others: dict[str, DataFrame], config: MatchConfig = MatchConfig()) -> DataFrame:
     """Matches of a pivot catalog with several others: pivot_id and an id for each, every combination within theta of the
     pivot's point."""

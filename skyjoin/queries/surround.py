@@ -214,6 +214,13 @@ def enrich(spark, d):
     return out.select("ref_id", "sam_id", c("n_name").alias("nation"), c("r_name").alias("region"))
 
 
+@add("q_common_sky", f"{sql.with_catalogs('L', 'E')} SELECT a.obs_id AS ref_id, b.obs_id AS sam_id, round({sql.sep()}, 6) AS sep_deg FROM E a JOIN L b ON b.dec BETWEEN a.dec - 0.006 AND a.dec + 0.006 WHERE {sql.sep()} <= {THETA}")
+def common_sky(spark, d):
+    """The match of an all-sky with a partial-sky catalog, both first cut to the sky that they share."""
+    r, s = match.common_sky(E(spark, d), L(spark, d))
+    return rounded(match.match_pairs(r, s, FAST))
+
+
 # --- aggregates
 
 
@@ -278,10 +285,8 @@ def sep_quantile_sketch(spark, d):
 @add("q_centroid", f"{WO} SELECT obj_id, round((degrees(atan2(avg(sin(radians(ra)) * cos(radians(dec))), avg(cos(radians(ra)) * cos(radians(dec))))) + 360) % 360, 5) AS ra, round(degrees(asin(avg(sin(radians(dec))) / sqrt(pow(avg(sin(radians(ra)) * cos(radians(dec))), 2) + pow(avg(cos(radians(ra)) * cos(radians(dec))), 2) + pow(avg(sin(radians(dec))), 2)))), 5) AS dec FROM O WHERE obj_id > 0 GROUP BY obj_id")
 def centroid(spark, d):
     """Mean direction of each object's observations."""
-    x, y, z = geometry.unit_vector(c("ra"), c("dec"))
-    g = O(spark, d).where("obj_id > 0").groupBy("obj_id").agg(F.avg(x).alias("x"), F.avg(y).alias("y"), F.avg(z).alias("z"))
-    r = F.sqrt(c("x") * c("x") + c("y") * c("y") + c("z") * c("z"))
-    return g.select("obj_id", F.round(F.pmod(F.degrees(F.atan2("y", "x")), F.lit(360.0)), 5).alias("ra"), F.round(F.degrees(F.asin(c("z") / r)), 5).alias("dec"))
+    g = geometry.mean_direction(O(spark, d).where("obj_id > 0"), "obj_id")
+    return g.select("obj_id", F.round("ra", 5).alias("ra"), F.round("dec", 5).alias("dec"))
 
 
 @add("q_sep_hist", f"{PAIRS} SELECT CAST(floor(sep / 0.0007) AS BIGINT) AS bin, count(*) AS n FROM p GROUP BY 1")

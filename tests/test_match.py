@@ -172,3 +172,17 @@ def test_choice_of_level_and_coarsening(spark):
     assert workload.coarsen(hist, 2).count() == 16
     assert sorted(workload.decompose_greedy(hist, 4, bits=2).loads) == [16, 16, 16, 16]
     assert workload.sampled_histogram(hist.drop("n_ref", "n_sam"), hist.drop("n_ref", "n_sam"), 0.5).count() > 0
+
+
+def test_common_sky_drops_points_and_no_pairs(spark):
+    e, north = catalog(spark, SF, "E"), catalog(spark, SF, "O").where("dec > 30")
+    r, s = match.common_sky(e, north)
+    assert r.count() < e.count() and ids(match.match_pairs(r, s)) == ids(match.match_pairs(e, north))
+
+
+def test_mean_direction_twins(spark):
+    from skyjoin.functions import geometry
+
+    o = catalog(spark, SF, "O").where("obj_id between 1 and 20")
+    a, b = ({r.obj_id: (round(r.ra, 6), round(r.dec, 6)) for r in f(o, "obj_id").collect()} for f in (geometry.mean_direction, geometry.mean_direction_pandas))
+    assert a == b and len(a) == 20
