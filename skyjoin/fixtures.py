@@ -9,7 +9,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: The paper's threshold in degrees and cell level.
+#: The threshold in degrees and the cell level of the published experiments.
 THETA, LEVEL = 0.0056, 13
 #: The least declination of the partial-sky catalog.
 SOUTH_CUT = -17.7573
