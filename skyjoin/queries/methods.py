@@ -13,7 +13,8 @@ from ..fixtures import THETA, catalog
 from ..operators import baselines, match
 from ..operators.match import MatchConfig, points
 from ..operators.replicate import assign_cell, replicate
-from ..plans import passes, routing, workload
+from ..plans import passes, workload
+from ..plans.framework import MatchPlan
 from . import sql
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -166,11 +167,7 @@ add("m_hot_split", hot_split, sql.pairs("C", "H"))
 
 
 def routed(spark: SparkSession, d: str) -> DataFrame:
-    r, s = sides(spark, d)
-    plan = workload.decompose_greedy(workload.cell_histogram(r, s, "inner").withColumn("sid", F.shiftright("sid", STRIP)).groupBy("sid").agg(F.sum("n_ref").alias("n_ref"), F.sum("n_sam").alias("n_sam")), BINS)
-    fine = lambda df: df.withColumnRenamed("sid", "cell").withColumn("sid", F.shiftright("cell", STRIP))
-    dealt = [routing.redistribute(routing.route(fine(x), plan).drop("sid").withColumnRenamed("cell", "sid"), BINS) for x in (r, s)]
-    return rounded(match.join_cells(*dealt, THETA, keys=("bin", "sid")))
+    return rounded(MatchPlan(catalog(spark, d, "E"), catalog(spark, d, "O"), MatchConfig(scheme=ZONES), BINS, STRIP).join())
 
 
 add("m_routed", routed, sql.pairs("E", "O"))

@@ -186,3 +186,18 @@ def test_mean_direction_twins(spark):
     o = catalog(spark, SF, "O").where("obj_id between 1 and 20")
     a, b = ({r.obj_id: (round(r.ra, 6), round(r.dec, 6)) for r in f(o, "obj_id").collect()} for f in (geometry.mean_direction, geometry.mean_direction_pandas))
     assert a == b and len(a) == 20
+
+
+def test_phases_and_even_splits(spark):
+    from skyjoin.plans.framework import MatchPlan
+    from skyjoin.sources.files import split_even
+
+    e, o = catalog(spark, SF, "E"), catalog(spark, SF, "O")
+    plan = MatchPlan(split_even(e, 3), split_even(o, 3), MatchConfig(scheme=ZoneCells()), bins=4, bits=26).prepare().decompose()
+    assert sum(plan.plan.loads) == workload.match_cost(workload.cell_histogram(plan.copies, plan.single)).first()[0]
+    r, s = plan.redistribute()
+    assert r.select("bin").distinct().count() == 4 and plan.join().count() == 7524
+    own = s.groupBy("sid").agg(F.count_distinct("bin").alias("n"))
+    assert own.where("n > 1").count() == 0
+    by_cell = [plan.copies.where(f"sid % 3 = {i}").join(plan.single, "sid").where(match.close(THETA)).count() for i in range(3)]
+    assert sum(by_cell) == 7524  # the union over cells is the whole
