@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import uuid
 
+import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 
 
@@ -17,8 +18,26 @@ def shared_dir(spark: SparkSession) -> str:
     return "/tmp/skyjoin-scratch"
 
 
+_given: list[str] = []
+
+
 def scratch(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/skyjoin-{name}-{uuid.uuid4().hex}"
+    """A path for an intermediate table, not used before."""
+    _given.append(f"{shared_dir(spark)}/skyjoin-{name}-{uuid.uuid4().hex}")
+    return _given[-1]
+
+
+def clear() -> int:
+    """Deletes the intermediate tables that this process has written, and says how many. DataFrames that read them
+    cannot be computed afterwards, so write results first."""
+    n = 0
+    while _given:
+        folder = _given.pop()
+        fs, path = pafs.FileSystem.from_uri(folder if "://" in folder or folder.startswith("file:") else f"file://{folder}")
+        if fs.get_file_info(path).type == pafs.FileType.Directory:
+            fs.delete_dir(path)
+            n += 1
+    return n
 
 
 def cut(df: DataFrame, name: str) -> DataFrame:

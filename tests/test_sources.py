@@ -73,3 +73,11 @@ def test_sql_functions(spark):
     assert abs(row.s - 90) < 1e-9 and row.n >= 4
     table = [r.sid for r in spark.sql("SELECT * FROM sky_cover_table(10D, 20D, 0.0056D)").collect()]
     assert row.c in table and len(table) == row.n
+
+
+def test_scratch_is_cleared(spark):
+    from skyjoin.scratch import clear, cut
+
+    clear()
+    df = cut(spark.range(3), "test")
+    assert df.count() == 3 and clear() == 1 and clear() == 0
