@@ -8,32 +8,37 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from skyjoin.llm import byte_bpe, common, decontaminate, exact_dedup, near_dedup, quality
+from skyjoin.ship import ship
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
     return quality.keep(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
 def without_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
     return exact_dedup.keep(docs)
 
 
 def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Five-word shingles, similarity of 0.8 or more; of each component the least doc_id stays."""
+    ship(spark)
     return near_dedup.keep(docs)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    ship(spark)
     return decontaminate.keep(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """doc_id, n_tokens, token_ids, and whether decoding gives the text again."""
+    """doc_id, n_tokens, token_ids, and the digests of the ids and of the bytes that they decode to."""
+    ship(spark)
     from skyjoin import _tokenizer_assets
 
     path = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
-    ids = byte_bpe.encode(docs, path, _tokenizer_assets.PATTERN)
-    return byte_bpe.digests(byte_bpe.decode(ids, path), keep=("token_ids",))
+    return byte_bpe.digests(byte_bpe.encode(docs, path, _tokenizer_assets.PATTERN, round_trip=True), keep=("token_ids",))
 
 
 STAGES = [

@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import base64
 from collections.abc import Iterator
-from itertools import chain
+from struct import pack
 
 import ahocorasick
 import numpy as np
@@ -23,8 +23,8 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from .common import map_texts
 
 #: Pieces whose ids a worker remembers, and the longest of those in characters.
-CACHE, CACHED_CHARS = 300_000, 48
-PAIR_CACHE = 1_000_000
+CACHE, CACHED_CHARS = 200_000, 48
+PAIR_CACHE = 100_000
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -126,17 +126,19 @@ class ByteBPE:
 
 
 class _Pieces(dict):
-    """Piece -> ids; short pieces are remembered. When there are too many, those not seen since the last time go."""
+    """Piece -> ids as bytes (int32); short pieces are remembered. When there are too many, those not seen since the
+    last time go."""
 
     def __init__(self, bpe: ByteBPE):
         super().__init__()
         self.bpe = bpe
-        self.before: dict[str, tuple[int, ...]] = {}
+        self.before: dict[str, bytes] = {}
 
-    def __missing__(self, piece: str) -> tuple[int, ...]:
+    def __missing__(self, piece: str) -> bytes:
         ids = self.before.get(piece)
         if ids is None:
-            ids = tuple(self.bpe.piece(piece.encode("utf-8", "surrogatepass")))
+            found = self.bpe.piece(piece.encode("utf-8", "surrogatepass"))
+            ids = pack(f"{len(found)}i", *found)
         if len(piece) <= CACHED_CHARS:
             if len(self) >= CACHE:
                 self.before = dict(self)
@@ -162,30 +164,35 @@ def _sent(docs: DataFrame, path: str):
     return hash(frozenset(ranks.items())), docs.sparkSession.sparkContext.broadcast(ranks)
 
 
-def encode(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def encode(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", round_trip: bool = False) -> DataFrame:
     """One row for each of docs: id, n_tokens, token_ids of the whole text. Null counts as empty, which has no token.
 
-    pattern splits a text into pieces, each encoded by itself; every character must be in some match."""
+    pattern splits a text into pieces, each encoded by itself; every character must be in some match. round_trip
+    adds decoded (binary), decoded from the ids in the same pass, so that one worker's tables serve both ways."""
     key, ranks = _sent(docs, path)
 
     def make():
         split = regex.compile(pattern).findall
-        _, pieces = _worker(key, ranks)
+        bpe, pieces = _worker(key, ranks)
 
         def work(texts):
             flat: list[np.ndarray] = []
+            decoded: list[bytes] = []
             ends = [0]
             for text in texts:
-                ids = np.fromiter(chain.from_iterable(map(pieces.__getitem__, split(text or ""))), np.int32)
+                ids = np.frombuffer(b"".join(map(pieces.__getitem__, split(text or ""))), np.int32)
                 flat.append(ids)
+                if round_trip:
+                    decoded.append(bpe.decode(ids.tolist()))
                 ends.append(ends[-1] + len(ids))
             counts = np.diff(np.array(ends, np.int64))
             lists = pa.ListArray.from_arrays(pa.array(np.array(ends, np.int32)), pa.array(np.concatenate(flat)), type=pa.list_(pa.field("element", pa.int32(), False)))
-            return [pa.array(counts), lists]
+            return [pa.array(counts), lists, *([decoded] if round_trip else [])]
 
         return work
 
     fields = [T.StructField("n_tokens", T.LongType()), T.StructField("token_ids", T.ArrayType(T.IntegerType(), False))]
+    fields += [T.StructField("decoded", T.BinaryType())] if round_trip else []
     return map_texts(docs, [F.col(id_col), F.col(text_col).cast("string")], fields, make)
 
 

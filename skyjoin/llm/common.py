@@ -3,39 +3,22 @@
 from __future__ import annotations
 
 import hashlib
-import uuid
 from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-#: Rows of an id table that may be broadcast (at most 64 bytes a row); larger ones are joined by sort-merge.
-BROADCAST_ROWS = 300_000
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder in spark.checkpoint.dir, which driver and executors share; one of our own only where it is unset."""
-    conf = spark.sparkContext.getConf()
-    found = conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    if not spark.sparkContext.master.startswith("local["):
-        raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-    return "/tmp/skyjoin-scratch"
-
+from ..scratch import cut, scratch, shared_dir
 
-def scratch(spark: SparkSession, name: str) -> str:
-    return f"{shared_dir(spark)}/skyjoin-{name}-{uuid.uuid4().hex}"
+__all__ = ["BROADCAST_ROWS", "cut", "join_ids", "joined_digest", "map_texts", "scratch", "sha256_hex", "shared_dir", "sliced", "small_enough", "text_of"]
 
-
-def cut(df: DataFrame, name: str) -> DataFrame:
-    """Writes df as Parquet in the shared folder and reads it again: lineage ends there, and lost executors cost nothing done so far."""
-    path = scratch(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+#: Rows of an id table that may be broadcast (at most 64 bytes a row); larger ones are joined by sort-merge.
+BROADCAST_ROWS = 300_000
+#: Rows whose texts and results are Python objects at one time.
+ROWS = 1_000
 
 
 def text_of(text: str) -> Column:
@@ -62,9 +45,7 @@ def map_texts(
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         work = None
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in sliced(batches):
             work = work or make()
             made = work(*(batch.column(i).to_pylist() for i in range(carry, batch.num_columns)))
             columns = [batch.column(i).cast(arrow.field(i).type) for i in range(carry)]
@@ -74,6 +55,13 @@ def map_texts(
     return src.mapInArrow(run, schema)
 
 
+def sliced(batches: Iterator[pa.RecordBatch], rows: int = ROWS) -> Iterator[pa.RecordBatch]:
+    """Arrow batches in pieces of so many rows, so that few rows are Python objects at one time."""
+    for b in batches:
+        for lo in range(0, b.num_rows, rows):
+            yield b.slice(lo, rows)
+
+
 def small_enough(ids: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
     """Whether a table has at most so many rows, by counting them."""
     return ids.count() <= rows

@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import joined_digest, map_texts
+from .common import joined_digest, map_texts, sliced
 
 #: The word pattern, over text with A-Z lower-cased.
 WORD = re.compile("[^\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+")
@@ -159,7 +159,7 @@ def keep(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col
         if key not in _built:
             _built.clear()
             _built[key] = tuple(map(automaton, sent.value))
-        for b in batches:
+        for b in sliced(batches):
             yield b.filter(_clean(b.column(at).to_pylist(), _built[key]))
 
     return docs.mapInArrow(run, docs.schema)

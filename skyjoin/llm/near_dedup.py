@@ -262,9 +262,7 @@ def _compare(ids: np.ndarray, sets: list[np.ndarray], labels: np.ndarray, blocks
 
 
 def _cross(rows: DataFrame, docs: DataFrame, id_col: str, text_col: str, words: int, percent: int) -> DataFrame:
-    """Links (a, b) between members of a bucket in different components; rows (bucket, id, component).
-
-    Classes are numbered here, so ids of any type serve."""
+    """Links (a, b) between members of a bucket in different components; rows (bucket, id, component)."""
     mixed = rows.groupBy("bucket").agg(F.min("component").alias("x"), F.max("component").alias("y"), F.min("id").alias("first")).where("x <> y")
     rows = cut(rows.join(cut(mixed.select("bucket", "first"), "near-mixed"), "bucket"), "near-mixed-rows")
     links = rows.select(F.col("id").alias("a"), F.col("first").alias("b"))

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import map_texts
+from .common import map_texts, sliced
 
 #: Labelled rows and unlabelled pool rows that the fit uses at most: those of the least id hashes.
 LABELLED, POOL = 6_000, 6_000
@@ -164,13 +164,13 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: s
     rows = docs.select(F.col(id_col).alias("id"), *_columns(docs)).join(F.broadcast(some), "id")
     made = map_texts(rows, [F.col("id"), F.col("y"), *(F.col(f"x_{c}") for c in ("text", "source", "lang", "n_chars"))], _FEATURES, lambda: _views, carry=2)
     found = sorted(made.collect(), key=lambda r: (zlib.crc32(str(r["id"]).encode()), str(r["id"]), r["a"]))
-    pick = lambda name, some: np.array([r[name] for r in some], float).reshape(len(some), -1)
+    pick = lambda name, some: np.array([r[name] for r in some], float) if some else np.empty((0, 1))
     with_y, pool = [r for r in found if r["y"] is not None], [r for r in found if r["y"] is None]
     return co_train(pick("a", with_y), pick("b", with_y), np.array([float(r["y"] > 0) for r in with_y]), pick("a", pool), pick("b", pool))
 
 
 def score(docs: DataFrame, model: CoTrained, id_col: str = "doc_id", reject_below: float = REJECT_BELOW) -> DataFrame:
-    """One row for each of docs: id, text_score, meta_score, score (0 to 1), keep (score not below reject_below)."""
+    """One row for each of docs: id, text_score, meta_score, score (0 to 1), kept (score not below reject_below)."""
 
     def make():
         def work(*columns):
@@ -181,7 +181,7 @@ def score(docs: DataFrame, model: CoTrained, id_col: str = "doc_id", reject_belo
 
     fields = [T.StructField(x, T.DoubleType()) for x in ("text_score", "meta_score", "score")]
     out = map_texts(docs, [F.col(id_col), *_columns(docs)], fields, make)
-    return out.withColumn("keep", F.col("score") >= reject_below)
+    return out.withColumn("kept", F.col("score") >= reject_below)
 
 
 def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality") -> DataFrame:
@@ -201,9 +201,7 @@ def keep(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col:
     at = [names.index(c) if c in names else None for c in ("text", "source", "lang", "n_chars")]
 
     def run(batches):
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in sliced(batches):
             a, b = (np.array(x, float) for x in _views(*([None] * batch.num_rows if i is None else batch.column(i).to_pylist() for i in at)))
             yield batch.filter(pa.array(model.scores(a, b)[2] >= REJECT_BELOW))
 

@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..ship import shipped
 from . import byte_bpe, decontaminate, exact_dedup, language_id, near_dedup, pii, quality, secrets, token_counts, warc
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -44,8 +45,7 @@ def op5_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     from skyjoin import _tokenizer_assets
 
     path = _tokenizer_assets.path("byte_bpe_50k.tiktoken")
-    encoded = byte_bpe.encode(_docs(spark, sf_dir), path, _tokenizer_assets.PATTERN)
-    return byte_bpe.digests(byte_bpe.decode(encoded, path))
+    return byte_bpe.digests(byte_bpe.encode(_docs(spark, sf_dir), path, _tokenizer_assets.PATTERN, round_trip=True))
 
 
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -79,6 +79,6 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Query] = {
-    f.__name__: f
+    f.__name__: shipped(f)
     for f in (op1_language_id, op2_quality, op3_decontaminate, op4_secrets, op5_byte_bpe, op6_exact_dedup, op7_token_counts, op8_pii, op9_near_dedup, op10_warc, pipeline)
 }

@@ -18,7 +18,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from tokenizers import Tokenizer
 
-from .common import map_texts
+from .common import map_texts, sliced
 
 #: Pre-tokens that a task's summary keeps, that the broadcast table holds, and that a worker remembers.
 SUMMARY, TABLE, CACHE = 4_000, 20_000, 400_000
@@ -85,7 +85,7 @@ def frequent(docs: DataFrame, text_col: str = "text", rows: int = TABLE) -> list
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         split, seen = regex.compile(PATTERN).findall, Counter()
-        for b in batches:
+        for b in sliced(batches):
             for text in b.column(0).to_pylist():
                 seen.update(split(text))
                 if len(seen) > 8 * SUMMARY:

@@ -17,7 +17,7 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import cut, join_ids, scratch, text_of
+from .common import cut, join_ids, scratch, sliced, text_of
 
 FILE_BYTES = 256 << 20
 #: Ranges with smaller gaps are read at once, up to so many bytes.
@@ -94,7 +94,7 @@ def write(pages: DataFrame, folder: str | None = None, id_col: str = "page_id",
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store = path = out = None
         at = 0
-        for b in batches:
+        for b in sliced(batches):
             rows: list[tuple] = []
             for page_id, url, html, refers_to in zip(*(b.select(["page_id", "url", "html", "refers_to"]).column(i).to_pylist() for i in range(4)), strict=True):
                 if out is None or at >= FILE_BYTES:
