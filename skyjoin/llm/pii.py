@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import map_texts, sliced
+from .common import cut, map_texts, sliced
 from .secrets import SPANS
 
 KINDS = ("email", "ip", "card", "phone")
@@ -247,7 +247,8 @@ def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Fiel
             rows = [(i, w, [x for span in g for x in span]) for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for w, g in windows_of(t or "")]
             yield pa.RecordBatch.from_arrays([pa.array([str(r[0]) for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.string()), pa.array([r[2] for r in rows], pa.list_(pa.int64()))], names=["id", "text", "gold"])
 
-    found = some.mapInArrow(run, "id string, text string, gold array<bigint>").withColumn("has", F.size("gold") > 0).distinct()
+    found = some.mapInArrow(run, "id string, text string, gold array<bigint>").withColumn("has", F.size("gold") > 0)
+    found = cut(found.distinct(), "pii-windows")  # a few windows for each of SAMPLE_DOCS
     rows = []
     for has in (True, False):
         rows += found.where(F.col("has") == has).orderBy(F.xxhash64("id"), "text").limit(SAMPLE_WINDOWS).collect()
