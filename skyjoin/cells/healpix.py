@@ -118,28 +118,38 @@ class HealpixCells(Cells):
         return df.withColumn(out, cell).drop("__z", "__u", "__v")
 
     def explode_over(self, df: DataFrame, ra: str, dec: str, theta: Column | float, out: str = "sid") -> DataFrame:
-        """The base's two explodes, in steps that keep what rows and places share."""
+        """The base's two explodes, in steps that keep what rows and places share. Discs inside the belt and others take
+        branches of their own, so that the generated code of each is small enough for the JVM to compile."""
         t = theta if isinstance(theta, Column) else F.lit(float(theta))
-        a, d, n = F.col(ra), F.col(dec), self.n
-        inside, box = F.col("__in"), F.col("__box")
-        df = df.withColumn("__in", self._inside_belt(d, t)).withColumn("__box", self._box(d, t))
-        u, v = self._diagonals(a, d)
+        if self.cover != "tight":
+            return self._by_rings(df, ra, dec, t, out)
+        inside = F.coalesce(self._inside_belt(F.col(dec), t), F.lit(False))
+        return self._by_box(df.where(inside), ra, dec, t, out).unionByName(self._by_rings(df.where(~inside), ra, dec, t, out))
+
+    def _by_box(self, df: DataFrame, ra: str, dec: str, t: Column, out: str) -> DataFrame:
+        u, v = self._diagonals(F.col(ra), F.col(dec))
+        df = df.withColumn("__u", u).withColumn("__v", v).withColumn("__box", self._box(F.col(dec), t))
+        for axis in ("__u", "__v"):
+            middle, box = F.col(axis), F.col("__box")
+            df = df.withColumn(axis, F.explode(F.sequence(F.floor(middle - box), F.floor(middle + box))))
+        return df.withColumn(out, self._belt(F.col("__u"), F.col("__v"))).drop("__u", "__v", "__box")
+
+    def _by_rings(self, df: DataFrame, ra: str, dec: str, t: Column, out: str) -> DataFrame:
+        a, d = F.col(ra), F.col(dec)
         first, last = self._rings(d, t)
-        df = df.withColumn("__v", v).withColumn("__lo", F.when(inside, F.floor(u - box)).otherwise(first)).withColumn("__hi", F.when(inside, F.floor(u + box)).otherwise(last))
+        df = df.withColumn("__lo", first).withColumn("__hi", last)
         df = df.withColumn("__row", F.explode(F.sequence(F.least("__lo", "__hi"), "__hi"))).drop("__lo", "__hi")
         row, size, shift, z = (F.col(c) for c in ("__row", "__size", "__shift", "__z"))
         df = df.withColumn("__size", self._ring_size(row)).withColumn("__shift", self._ring_shift(row)).withColumn("__z", self._ring_z(row))
-        df = df.withColumn("__half", F.when(~inside, self._ring_half(d, t, z)))
-        df = df.withColumn("__lo", F.when(inside, F.floor(F.col("__v") - box)).otherwise(F.ceil((a - F.col("__half")) * size / 360 + shift)))
-        df = df.withColumn("__hi", F.when(inside, F.floor(F.col("__v") + box)).otherwise(F.least(F.floor((a + F.col("__half")) * size / 360 + shift), F.col("__lo") + size - 1)))
-        df = df.where("__hi >= __lo").withColumn("__place", F.explode(F.sequence("__lo", "__hi"))).drop("__lo", "__hi", "__half", "__box", "__v")
-        place = F.col("__place")
-        df = df.withColumn("__t", F.pmod((F.pmod(place - 1, size) + 1 - shift) * 4 / size, F.lit(4.0)))
-        un, vn = self._numbers(z, F.col("__t"))
-        df = df.withColumn("__u", F.when(inside, row).otherwise(un)).withColumn("__v", F.when(inside, place).otherwise(vn))
-        cap = self._cap(z, F.col("__t"), F.least(row, _L(4 * n) - row) / F.lit(float(n)))
-        df = df.withColumn(out, F.when(inside | (F.abs(z) <= 2 / 3), self._belt(F.col("__u"), F.col("__v"))).otherwise(cap))
-        return df.drop("__in", "__row", "__size", "__shift", "__z", "__place", "__t", "__u", "__v")
+        df = df.withColumn("__half", self._ring_half(d, t, z)).withColumn("__lo", F.ceil((a - F.col("__half")) * size / 360 + shift))
+        df = df.withColumn("__hi", F.least(F.floor((a + F.col("__half")) * size / 360 + shift), F.col("__lo") + size - 1))
+        df = df.where("__hi >= __lo").withColumn("__place", F.explode(F.sequence("__lo", "__hi"))).drop("__lo", "__hi", "__half")
+        df = df.withColumn("__t", F.pmod((F.pmod(F.col("__place") - 1, size) + 1 - shift) * 4 / size, F.lit(4.0)))
+        u, v = self._numbers(z, F.col("__t"))
+        df = df.withColumn("__u", u).withColumn("__v", v)
+        cap = self._cap(z, F.col("__t"), F.least(row, _L(4 * self.n) - row) / F.lit(float(self.n)))
+        df = df.withColumn(out, F.when(F.abs(z) <= 2 / 3, self._belt(F.col("__u"), F.col("__v"))).otherwise(cap))
+        return df.drop("__row", "__size", "__shift", "__z", "__place", "__t", "__u", "__v")
 
     def face_of(self, ra: Column, dec: Column) -> Column:
         return F.shiftright(self.cell_of(ra, dec), 2 * self.level)
