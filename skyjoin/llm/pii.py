@@ -11,6 +11,7 @@ separated words that hold one. Outside, leaving everything untyped is the best p
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Iterator
 from math import exp, log
 
@@ -23,9 +24,8 @@ from .common import cut, map_texts, sliced
 from .secrets import SPANS
 
 KINDS = ("email", "ip", "card", "phone")
-#: Tokens of a segment, and of an island decoded at once (longer islands are cut at that many tokens, where no base
-#: pattern is: an entity of over MOST tokens is none).
-MOST, ISLAND = 24, 4_000
+#: Tokens of a segment at most: an entity of more is none.
+MOST = 24
 #: Documents and windows that the field is fitted on, rounds and step of the fit, log-odds that an added span needs.
 SAMPLE_DOCS, SAMPLE_WINDOWS, ROUNDS, STEP, MARGIN = 3_000, 240, 6, 0.3, 2.0
 
@@ -139,14 +139,16 @@ def features(text: str, start: int, end: int) -> list[str] | None:
     return out
 
 
+def ending(text: str, toks: list[tuple[int, int]], j: int) -> Iterator[tuple[int, list[str]]]:
+    """Where segments start that end before token j, and their features."""
+    for i in range(max(0, j - MOST), j):
+        if (f := features(text, toks[i][0], toks[j - 1][1])) is not None:
+            yield i, f
+
+
 def segments(text: str, toks: list[tuple[int, int]]) -> list[list[tuple[int, list[str]]]]:
     """For each token at which a segment may end (its number + 1): where segments start, and their features."""
-    out: list[list[tuple[int, list[str]]]] = [[] for _ in range(len(toks) + 1)]
-    for j in range(1, len(toks) + 1):
-        for i in range(max(0, j - MOST), j):
-            if (f := features(text, toks[i][0], toks[j - 1][1])) is not None:
-                out[j].append((i, f))
-    return out
+    return [list(ending(text, toks, j)) for j in range(len(toks) + 1)]
 
 
 class Field:
@@ -160,23 +162,26 @@ class Field:
         return sum(get((kind, f), 0.0) for f in found)
 
     def decode(self, text: str, toks: list[tuple[int, int]]) -> list[tuple[int, int, int]]:
-        """The best segmentation's entities, as (start, kind, end) in characters."""
+        """The best segmentation's entities, as (start, kind, end) in characters.
+
+        Uncut at any length: a token keeps a score, a border and a kind; features live while one border is settled."""
         if not self.weights:
             return []
-        best, back = [0.0] + [0.0] * len(toks), [(0, -1)] * (len(toks) + 1)
-        held = segments(text, toks)
+        best, back, kinds = array("d", [0.0]), array("q", [0]), array("b", [-1])
         for j in range(1, len(toks) + 1):
-            best[j], back[j] = best[j - 1], (j - 1, -1)
-            for i, found in held[j]:
+            top, start, typed = best[j - 1], j - 1, -1
+            for i, found in ending(text, toks, j):
                 for kind in range(len(KINDS)):
-                    if (s := best[i] + self.score(kind, found) - MARGIN) > best[j]:
-                        best[j], back[j] = s, (i, kind)
+                    if (s := best[i] + self.score(kind, found) - MARGIN) > top:
+                        top, start, typed = s, i, kind
+            best.append(top)
+            back.append(start)
+            kinds.append(typed)
         out, j = [], len(toks)
         while j:
-            i, kind = back[j]
-            if kind >= 0:
-                out.append((toks[i][0], kind, toks[j - 1][1]))
-            j = i
+            if kinds[j] >= 0:
+                out.append((toks[back[j]][0], kinds[j], toks[j - 1][1]))
+            j = back[j]
         return out[::-1]
 
     def fit(self, windows: list[tuple[str, list[tuple[int, int, int]]]]) -> Field:
@@ -263,9 +268,7 @@ def find(text: str, field: Field) -> list[tuple[int, int, int]]:
         return base
     more = []
     for lo, hi in islands(text):
-        toks = tokens(text, lo, hi)
-        for at in range(0, len(toks), ISLAND):
-            more += field.decode(text, toks[at : at + ISLAND])
+        more += field.decode(text, tokens(text, lo, hi))
     if not more:
         return base
     out, held = list(base), sorted((s, e) for s, _, e in base)

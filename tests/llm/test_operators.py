@@ -357,6 +357,33 @@ def test_pii_decoding_is_the_best_segmentation():
     assert abs(total - best(len(toks))) < 1e-9 and got
 
 
+def best_spans(field, text):
+    """The best segmentation of a whole text by a plain recursion over all its tokens."""
+    toks, best = pii.tokens(text, 0, len(text)), [(0.0, [])]
+    for j in range(1, len(toks) + 1):
+        options = [(best[j - 1][0], j - 1, None)]
+        for i in range(max(0, j - pii.MOST), j):
+            if (f := pii.features(text, toks[i][0], toks[j - 1][1])) is not None:
+                options += [(best[i][0] + field.score(k, f) - pii.MARGIN, i, (toks[i][0], k, toks[j - 1][1])) for k in range(4)]
+        s, i, span = max(options, key=lambda x: x[0])
+        best.append((s, (best[i][1], span) if span else best[i][1]))
+    out, at = [], best[-1][1]
+    while at:
+        at, span = at
+        out.append(span)
+    return out[::-1]
+
+
+def test_pii_long_islands_are_decoded_uncut():
+    field = pii.Field({(2, "cardTrue"): 5.0})
+    text = "7 " + " ".join(["4929 1234 5678 9015"] * 1_200)  # numbers of four tokens, one across tokens 4,000 and 4,001
+    assert len(pii.tokens(text, 0, len(text))) == 4_801 and len(list(pii.islands(text))) == 1
+    assert pii.base_spans(text) == []  # the greedy card pattern takes all numbers as one, which has too many digits
+    want = best_spans(field, text)
+    assert len(want) >= 1_200 and any(len(pii.tokens(text, 0, s)) < 4_000 < len(pii.tokens(text, 0, e)) for s, _, e in want)
+    assert pii.find(text, field) == want
+
+
 def test_pii_edges(edges):
     assert pii.find_pii(edges).count() == len(EDGES)
     assert pii.find_pii(edges.where("false")).count() == 0
