@@ -284,7 +284,7 @@ def sep_quantile_sketch(spark, d):
 
 @add("q_centroid", f"{WO} SELECT obj_id, round((degrees(atan2(avg(sin(radians(ra)) * cos(radians(dec))), avg(cos(radians(ra)) * cos(radians(dec))))) + 360) % 360, 5) AS ra, round(degrees(asin(avg(sin(radians(dec))) / sqrt(pow(avg(sin(radians(ra)) * cos(radians(dec))), 2) + pow(avg(cos(radians(ra)) * cos(radians(dec))), 2) + pow(avg(sin(radians(dec))), 2)))), 5) AS dec FROM O WHERE obj_id > 0 GROUP BY obj_id")
 def centroid(spark, d):
-    """Mean direction of each object's observations."""
+    """Mean direction of each object's observations, without object 0, which the SQL twin leaves out."""
     g = geometry.mean_direction(O(spark, d).where("obj_id > 0"), "obj_id")
     return g.select("obj_id", F.round("ra", 5).alias("ra"), F.round("dec", 5).alias("dec"))
 

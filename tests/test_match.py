@@ -188,6 +188,23 @@ def test_mean_direction_twins(spark):
     assert a == b and len(a) == 20
 
 
+def test_mean_direction_of_every_object_against_sql(spark):
+    """Object 0, whose observations lie on both sides of right ascension 0, among them."""
+    from skyjoin.functions import geometry
+    from skyjoin.queries import sql
+
+    from .oracle import duck
+
+    o = catalog(spark, SF, "O")
+    x, y, z = "avg(cos(radians(ra)) * cos(radians(dec)))", "avg(sin(radians(ra)) * cos(radians(dec)))", "avg(sin(radians(dec)))"
+    rows = duck(SF).sql(f"{sql.with_catalogs('O')} SELECT obj_id, degrees(atan2({y}, {x})), degrees(atan2({z}, sqrt({x} * {x} + {y} * {y}))), min(ra), max(ra) FROM O GROUP BY obj_id").fetchall()
+    want = {k: v for k, *v in rows}
+    got = {r.obj_id: r for r in geometry.mean_direction(o, "obj_id").collect()}
+    assert set(got) == set(want) and want[0][2] < 1 and want[0][3] > 359
+    for k, (ra, dec, _, _) in want.items():
+        assert 0 <= got[k].ra < 360 and abs((got[k].ra - ra + 180) % 360 - 180) < 1e-8 and abs(got[k].dec - dec) < 1e-8
+
+
 def test_phases_and_even_splits(spark):
     from skyjoin.plans.framework import MatchPlan
     from skyjoin.sources.files import split_even
