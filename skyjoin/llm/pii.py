@@ -5,13 +5,15 @@ segment as a whole, and a dynamic program over segments chooses boundaries and t
 by likelihood with the exact forward-backward recursion, on windows around the base spans of a bounded sample of
 documents; what it finds apart from the base spans is added to them.
 
-A segment can only score if it holds a digit or an @, so texts are decoded island by island: runs of white-space
-separated words that hold one. Outside, leaving everything untyped is the best path."""
+A segment can only score if it holds a digit or an @ and no line feed, so texts are decoded reach by reach: tokens
+with such a character and the MOST - 1 tokens of their line on either side, which hold all candidates. Outside,
+leaving everything untyped is the best path."""
 
 from __future__ import annotations
 
 import re
 from array import array
+from collections import deque
 from collections.abc import Iterator
 from math import exp, log
 
@@ -39,6 +41,7 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 TOKEN = re.compile(r"[A-Za-z]+|[0-9]+|\S")
 TRIGGER = re.compile(r"[0-9@]")
 SPACE = re.compile(r"\s")
+LINE = re.compile(r"[^\n]+")
 
 
 def luhn(digits: str) -> bool:
@@ -109,6 +112,33 @@ def islands(text: str) -> Iterator[tuple[int, int]]:
         yield lo, hi
 
 
+def reaches(text: str) -> Iterator[list[tuple[int, int]]]:
+    """Tokens that candidate segments may hold, by line: those at most MOST - 1 tokens from one with a digit or an @.
+    Stretches of a line that meet are one."""
+    for line in LINE.finditer(text):
+        if not TRIGGER.search(text, line.start(), line.end()):
+            continue
+        kept: list[tuple[int, int]] = []
+        before: deque[tuple[int, int]] = deque(maxlen=MOST - 1)
+        after = 0  # tokens that are still near the last trigger
+        for m in TOKEN.finditer(text, line.start(), line.end()):
+            if TRIGGER.match(text, m.start()):
+                kept += before
+                kept.append(m.span())
+                before.clear()
+                after = MOST - 1
+            elif after:
+                kept.append(m.span())
+                after -= 1
+            else:
+                if kept and len(before) == MOST - 1:
+                    yield kept
+                    kept = []
+                before.append(m.span())
+        if kept:
+            yield kept
+
+
 def tokens(text: str, lo: int, hi: int) -> list[tuple[int, int]]:
     return [m.span() for m in TOKEN.finditer(text, lo, hi)]
 
@@ -140,8 +170,10 @@ def features(text: str, start: int, end: int) -> list[str] | None:
 
 
 def ending(text: str, toks: list[tuple[int, int]], j: int) -> Iterator[tuple[int, list[str]]]:
-    """Where segments start that end before token j, and their features."""
-    for i in range(max(0, j - MOST), j):
+    """Where segments start that end before token j, and their features. The last token with a digit or an @ is in all."""
+    first = max(0, j - MOST)
+    last = next((i for i in range(j - 1, first - 1, -1) if text[toks[i][0]] in "0123456789@"), -1)
+    for i in range(first, last + 1):
         if (f := features(text, toks[i][0], toks[j - 1][1])) is not None:
             yield i, f
 
@@ -156,11 +188,21 @@ class Field:
 
     def __init__(self, weights: dict[tuple[int, str], float] | None = None):
         self.weights = weights or {}
+        self.known: dict[tuple[str, ...], tuple[float, int]] = {}
 
     def score(self, kind: int, found: list[str]) -> float:
         get = self.weights.get
         return sum(get((kind, f), 0.0) for f in found)
 
+    def typed(self, found: list[str]) -> tuple[float, int]:
+        """The best kind for these features and its score less MARGIN; remembered, for few sets of features differ."""
+        if (got := self.known.get(key := tuple(found))) is None:
+            if len(self.known) >= 50_000:
+                self.known.clear()
+            score, kind = max((self.score(k, found), -k) for k in range(len(KINDS)))
+            self.known[key] = got = score - MARGIN, -kind
+        return got
+
     def decode(self, text: str, toks: list[tuple[int, int]]) -> list[tuple[int, int, int]]:
         """The best segmentation's entities, as (start, kind, end) in characters.
 
@@ -171,9 +213,9 @@ class Field:
         for j in range(1, len(toks) + 1):
             top, start, typed = best[j - 1], j - 1, -1
             for i, found in ending(text, toks, j):
-                for kind in range(len(KINDS)):
-                    if (s := best[i] + self.score(kind, found) - MARGIN) > top:
-                        top, start, typed = s, i, kind
+                s, kind = self.typed(found)
+                if (s := best[i] + s) > top:
+                    top, start, typed = s, i, kind
             best.append(top)
             back.append(start)
             kinds.append(typed)
@@ -199,6 +241,7 @@ class Field:
             step = STEP / (1 + turn)
             for n, held, want in made:
                 self._ascend(n, held, want, step)
+        self.known.clear()
         return self
 
     def _ascend(self, n: int, held, want, step: float) -> None:
@@ -267,8 +310,8 @@ def find(text: str, field: Field) -> list[tuple[int, int, int]]:
     if not field.weights:
         return base
     more = []
-    for lo, hi in islands(text):
-        more += field.decode(text, tokens(text, lo, hi))
+    for toks in reaches(text):
+        more += field.decode(text, toks)
     if not more:
         return base
     out, held = list(base), sorted((s, e) for s, _, e in base)

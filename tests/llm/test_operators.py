@@ -384,6 +384,22 @@ def test_pii_long_islands_are_decoded_uncut():
     assert pii.find(text, field) == want
 
 
+def test_pii_candidates_reach_beyond_islands():
+    field = pii.Field({(0, "at1"): 3.0, (0, "mailTrueFalseFalse"): 4.0})
+    text = "write to jane @ example.com now"
+    assert pii.base_spans(text) == [] and [text[a:b] for a, b in pii.islands(text)] == ["@"]
+    assert pii.find(text, field) == best_spans(field, text) and [text[s:e] for s, _, e in pii.find(text, field)] != ["@"]
+    rng = random.Random(5)
+    field = pii.Field({(k, f): rng.uniform(-1, 3) for k in range(4) for f in ("bias", "digits0", "digits1", "letters0", "lettersTrue", "at1", "dots0", "dots1", "lefts", "rights", "rightw")})
+    words = ["a", "bcd", "e.f", "7", "@", "12", ".", "\n", "(x)", "é"]
+    for n in (3, 30, 120, 120, 120):
+        odds = [9, 9, 9, rng.choice((0.2, 2)), 0.1, 0.2, 1, 0.4, 1, 1]
+        text = " ".join(rng.choices(words, odds, k=n))
+        base = pii.base_spans(text)
+        want = [x for x in best_spans(field, text) if not any(a < x[2] and x[0] < b for a, _, b in base)]
+        assert pii.find(text, field) == sorted(base + want)
+
+
 def test_pii_edges(edges):
     assert pii.find_pii(edges).count() == len(EDGES)
     assert pii.find_pii(edges.where("false")).count() == 0
