@@ -2,7 +2,7 @@
 
 Patterns give base spans. The field scores whole candidate segments (runs of up to MOST tokens) by features of the
 segment as a whole, and a dynamic program over segments chooses boundaries and types together. It is trained here,
-by likelihood with the exact forward-backward recursion, on windows around the base spans of a bounded sample of
+by likelihood with the exact forward-backward recursion, on a bounded sample of windows of each kind out of all
 documents; what it finds apart from the base spans is added to them.
 
 A segment can only score if it holds a digit or an @ and no line feed, so texts are decoded reach by reach: tokens
@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import re
 from array import array
+from bisect import bisect_left
 from collections import deque
 from collections.abc import Iterator
 from math import exp, log
@@ -22,14 +23,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, map_texts, sliced
+from .common import cut, map_texts, sha256_hex, sliced
 from .secrets import SPANS
 
 KINDS = ("email", "ip", "card", "phone")
 #: Tokens of a segment at most: an entity of more is none.
 MOST = 24
-#: Documents and windows that the field is fitted on, rounds and step of the fit, log-odds that an added span needs.
-SAMPLE_DOCS, SAMPLE_WINDOWS, ROUNDS, STEP, MARGIN = 3_000, 240, 6, 0.3, 2.0
+#: Windows of each kind (and without base spans) that the field is fitted on, rounds and step of the fit, log-odds that
+#: an added span needs.
+SAMPLE_WINDOWS, ROUNDS, STEP, MARGIN = 240, 6, 0.3, 2.0
 
 # The base patterns.
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
@@ -272,35 +274,53 @@ def _log_sum(values: list[float]) -> float:
 
 
 def windows_of(text: str) -> list[tuple[str, list[tuple[int, int, int]]]]:
-    """Up to four training windows of a text: islands with their gold spans, those with base spans first."""
+    """Training windows of a text: islands of up to 160 characters with their gold spans, the first four that hold each
+    kind and the first four without base spans."""
     gold = base_spans(text)
-    out = []
+    out, room = [], [4] * (len(KINDS) + 1)
     for lo, hi in islands(text):
         if hi - lo <= 160:
             left = max(0, lo - 12)
-            inside = [(s - left, k, e - left) for s, k, e in gold if lo <= s and e <= hi]
-            if all(a[2] <= b[0] for a, b in zip(inside, inside[1:], strict=False)):
+            inside = [(s - left, k, e - left) for s, k, e in gold[bisect_left(gold, (lo,)) : bisect_left(gold, (hi,))] if e <= hi]
+            if all(a[2] <= b[0] for a, b in zip(inside, inside[1:], strict=False)) and any(room[k] > 0 for k in kinds_of(inside)):
+                for k in kinds_of(inside):
+                    room[k] -= 1
                 out.append((text[left : hi + 1], inside))
-    return sorted(out, key=lambda x: not x[1])[:4]
+    return out
+
+
+def kinds_of(gold: list[tuple[int, int, int]]) -> set[int]:
+    """Kinds among the spans of a window; len(KINDS) for none."""
+    return {k for _, k, _ in gold} or {len(KINDS)}
+
 
+def fit(docs: DataFrame, text_col: str = "text") -> Field:
+    """The field, fitted on at most SAMPLE_WINDOWS windows that hold each of KINDS, and as many without base spans.
 
-def fit(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Field:
-    """The field, fitted on windows of at most SAMPLE_DOCS documents (least hashes of their ids), at most
-    SAMPLE_WINDOWS of each: with base spans, and without. Without base spans there, it adds nothing."""
-    ids = docs.select(F.col(id_col).alias("id")).where("id is not null").orderBy(F.xxhash64("id"), "id").limit(SAMPLE_DOCS).distinct()
-    some = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text")).join(F.broadcast(ids), "id", "left_semi")
+    They are those of least hash among the windows of all documents, equal ones counted once, so a rare kind has its
+    windows however common another one is. A kind without any base span in a window of docs is never added."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        best: list[dict] = [{} for _ in range(len(KINDS) + 1)]
         for b in sliced(batches):
-            rows = [(i, w, [x for span in g for x in span]) for i, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for w, g in windows_of(t or "")]
-            yield pa.RecordBatch.from_arrays([pa.array([str(r[0]) for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.string()), pa.array([r[2] for r in rows], pa.list_(pa.int64()))], names=["id", "text", "gold"])
-
-    found = some.mapInArrow(run, "id string, text string, gold array<bigint>").withColumn("has", F.size("gold") > 0)
-    found = cut(found.distinct(), "pii-windows")  # a few windows for each of SAMPLE_DOCS
-    rows = []
-    for has in (True, False):
-        rows += found.where(F.col("has") == has).orderBy(F.xxhash64("id"), "text").limit(SAMPLE_WINDOWS).collect()
-    windows = [(r["text"], [tuple(r["gold"][i : i + 3]) for i in range(0, len(r["gold"]), 3)]) for r in sorted(rows, key=lambda r: (r["id"], r["text"]))]
+            for t in b.column(0).to_pylist():
+                for w, g in windows_of(t or ""):
+                    key = sha256_hex(f"{w}\0{g}")
+                    for k in kinds_of(g):
+                        best[k][key] = (w, [x for span in g for x in span])
+                        if len(best[k]) >= 4 * SAMPLE_WINDOWS:
+                            best[k] = dict(sorted(best[k].items())[:SAMPLE_WINDOWS])
+        rows = [(k, key, *x) for k, held in enumerate(best) for key, x in sorted(held.items())[:SAMPLE_WINDOWS]]
+        columns = zip((pa.int32(), pa.string(), pa.string(), pa.list_(pa.int64())), range(4), strict=True)
+        yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], t) for t, i in columns], names=["kind", "key", "text", "gold"])
+
+    found = docs.select(F.col(text_col).cast("string")).mapInArrow(run, "kind int, key string, text string, gold array<bigint>")
+    found = cut(found, "pii-windows")  # SAMPLE_WINDOWS of each kind at most for each task
+    rows = {}
+    for k in range(len(KINDS) + 1):
+        least = found.where(F.col("kind") == k).select("key", "text", "gold").distinct().orderBy("key").limit(SAMPLE_WINDOWS)
+        rows |= {r["key"]: r for r in least.collect()}
+    windows = [(r["text"], [tuple(r["gold"][i : i + 3]) for i in range(0, len(r["gold"]), 3)]) for _, r in sorted(rows.items())]
     return Field().fit(windows) if any(g for _, g in windows) else Field()
 
 
@@ -329,7 +349,7 @@ def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", fi
     kind in the order of KINDS): all spans, and those of the patterns alone.
 
     Null counts as empty, which has no span. The field is fitted on docs unless given. Only id and text are read."""
-    field = field or fit(docs, id_col, text_col)
+    field = field or fit(docs, text_col)
 
     def make():
         pack = lambda spans: [{"kind": KINDS[k], "start": s, "end": e} for s, k, e in spans]

@@ -400,6 +400,17 @@ def test_pii_candidates_reach_beyond_islands():
         assert pii.find(text, field) == sorted(base + want)
 
 
+def test_pii_rare_kinds_are_learnt(spark):
+    """Two addresses in 4,000 documents that all hold an e-mail address, and a text whose last window is a card."""
+    texts = [f"mail a{i}.b@c{i % 7}.de ok" for i in range(4_000)]
+    texts[1_700] += " and then at 10.2.3.4 it was"
+    texts[2_900] += " and then at 172.16.30.4 it was"
+    texts[3_100] += " then x@y.de then z@y.de then u@y.de then v@y.de pay with this: 4111 1111 1111 1111 by"
+    field = pii.fit(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string").repartition(3))
+    assert field.weights.get((1, "quadTrue"), 0) > 0.1 and field.weights.get((2, "cardTrue"), 0) > 0.1
+    assert field.weights.get((0, "at1"), 0) > 0.1
+
+
 def test_pii_edges(edges):
     assert pii.find_pii(edges).count() == len(EDGES)
     assert pii.find_pii(edges.where("false")).count() == 0
