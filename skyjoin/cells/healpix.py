@@ -5,6 +5,7 @@ shifted right by two bits is the parent cell."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
 from dataclasses import dataclass
 from math import asin, cos, degrees, pi, sin, sqrt
 
@@ -16,6 +17,8 @@ from .base import Cells
 _L = lambda x: F.lit(x).cast("bigint")
 #: Degrees and places by which covers are widened against rounding.
 EPS = 1e-10
+#: The declination where the belt ends, asin(2/3).
+BELT = degrees(asin(2 / 3))
 
 
 def _spread_byte(b: int) -> int:
@@ -43,9 +46,9 @@ def gather(x: Column) -> Column:
 
 @dataclass(frozen=True)
 class HealpixCells(Cells):
-    """cover `tight` takes, for a disc inside the equatorial belt, the cells that its box in the cells' own diagonal
-    coordinates touches, and elsewhere those of `inclusive`: all whose centre is within theta plus the largest
-    distance from a centre to its cell's corner."""
+    """cover `tight` takes the cells that an eight-sided outline of the disc touches in the cells' own diagonal
+    coordinates; `inclusive` takes all cells whose centre is within theta plus the largest distance from a centre to its
+    cell's corner, ring by ring, and serves discs too wide for an outline."""
 
     level: int = 13
     cover: str = "tight"
@@ -73,33 +76,27 @@ class HealpixCells(Cells):
 
     # --- points
 
-    def _join(self, face: Column, x: Column, y: Column) -> Column:
-        return face * (self.n * self.n) + spread(x, self.level).bitwiseOR(F.shiftleft(spread(y, self.level), 1))
+    def _cell(self, u: Column, v: Column) -> Column:
+        """The cell of two whole diagonal numbers; both may run around the circle.
 
-    def _belt(self, u: Column, v: Column) -> Column:
-        """The cell of two diagonal numbers of the belt; both may run around the circle."""
+        The plane of diagonal numbers holds all twelve faces: the belt is continuous in it, and each quarter of a cap
+        is a spike on the belt, so one rule serves everywhere."""
         n = self.n
-        fu, fv = F.floor(u / n), F.floor(v / n)
-        face = F.when(fu == fv, F.pmod(fu, _L(4)) + 4).when(fu < fv, F.pmod(fu, _L(4))).otherwise(F.pmod(fv, _L(4)) + 8)
-        return self._join(face, F.pmod(v, _L(n)), _L(n - 1) - F.pmod(u, _L(n)))
+        fu, fv = F.shiftright(u, self.level), F.shiftright(v, self.level)
+        face = F.when(fu == fv, fu.bitwiseAND(_L(3)) + 4).when(fu < fv, fu.bitwiseAND(_L(3))).otherwise(fv.bitwiseAND(_L(3)) + 8)
+        x, y = v.bitwiseAND(_L(n - 1)), _L(n - 1) - u.bitwiseAND(_L(n - 1))
+        return F.shiftleft(face, 2 * self.level) + spread(x, self.level).bitwiseOR(F.shiftleft(spread(y, self.level), 1))
 
-    def _cap(self, z: Column, t: Column, edge: Column) -> Column:
-        """The cell of a point with |z| > 2/3; edge is sqrt(3 (1 - |z|))."""
+    def _diagonals(self, z: Column, t: Column, edge: Column) -> tuple[Column, Column]:
+        """The whole diagonal numbers of sin(dec), of ra in quarter circles (0 <= t < 4) and of sqrt(3 (1 - |z|))."""
         n = self.n
         c = F.least(_L(3), F.floor(t))
-        s, r = t - c, edge * n
-        a, b = F.least(_L(n - 1), F.floor(s * r)), F.least(_L(n - 1), F.floor((F.lit(1.0) - s) * r))
-        north = z > 0
-        return self._join(F.when(north, c).otherwise(c + 8), F.when(north, _L(n - 1) - b).otherwise(a), F.when(north, _L(n - 1) - a).otherwise(b))
-
-    def _numbers(self, z: Column, t: Column) -> tuple[Column, Column]:
-        """The diagonal numbers of a belt point."""
-        n = self.n
-        return F.floor((t + 0.5) * n - z * (0.75 * n)), F.floor((t + 0.5) * n + z * (0.75 * n))
-
-    def _cell(self, z: Column, t: Column, edge: Column) -> Column:
-        """The cell of sin(dec) and of ra in quarter circles, 0 <= t < 4."""
-        return F.when(F.abs(z) <= 2 / 3, self._belt(*self._numbers(z, t))).otherwise(self._cap(z, t, edge))
+        low = c * n + F.least(_L(n - 1), F.floor((t - c) * (edge * n)))
+        high = (c + 2) * n - 1 - F.least(_L(n - 1), F.floor((F.lit(1.0) - (t - c)) * (edge * n)))
+        belt, north = F.abs(z) <= 2 / 3, z > 0
+        u = F.when(belt, F.floor((t + 0.5) * n - z * (0.75 * n))).when(north, low).otherwise(high)
+        v = F.when(belt, F.floor((t + 0.5) * n + z * (0.75 * n))).when(north, high).otherwise(low)
+        return u, v
 
     @staticmethod
     def _edge(dec: Column) -> Column:
@@ -107,32 +104,129 @@ class HealpixCells(Cells):
         return F.abs(F.sin(F.radians(F.lit(90.0) - F.abs(dec)) / 2)) * sqrt(6)
 
     def cell_of(self, ra: Column, dec: Column) -> Column:
-        return self._cell(F.sin(F.radians(dec)), ra / 90, self._edge(dec))
+        return self._cell(*self._diagonals(F.sin(F.radians(dec)), ra / 90, self._edge(dec)))
 
     def assign(self, df: DataFrame, ra: str, dec: str, out: str = "sid") -> DataFrame:
         """cell_of in steps, each value computed once."""
-        z, t = F.col("__z"), F.col(ra) / 90
-        u, v = self._numbers(z, t)
-        df = df.withColumn("__z", F.sin(F.radians(dec))).withColumn("__u", u).withColumn("__v", v)
-        cell = F.when(F.abs(z) <= 2 / 3, self._belt(F.col("__u"), F.col("__v"))).otherwise(self._cap(z, t, self._edge(F.col(dec))))
-        return df.withColumn(out, cell).drop("__z", "__u", "__v")
+        df = df.withColumns({"__z": F.sin(F.radians(dec)), "__t": F.col(ra) / 90, "__m": self._edge(F.col(dec))})
+        u, v = self._diagonals(*map(F.col, ("__z", "__t", "__m")))
+        return df.withColumns({"__u": u, "__v": v}).withColumn(out, self._cell(F.col("__u"), F.col("__v"))).drop("__z", "__t", "__m", "__u", "__v")
+
+    # --- covers
 
     def explode_over(self, df: DataFrame, ra: str, dec: str, theta: Column | float, out: str = "sid") -> DataFrame:
-        """The base's two explodes, in steps that keep what rows and places share. Discs inside the belt and others take
-        branches of their own, so that the generated code of each is small enough for the JVM to compile."""
-        t = theta if isinstance(theta, Column) else F.lit(float(theta))
+        """Two or three explodes in one branch, in steps that keep what rows and places share.
+
+        Only radii that differ from row to row and may exceed what boxes serve take two branches."""
         if self.cover != "tight":
-            return self._by_rings(df, ra, dec, t, out)
-        inside = F.coalesce(self._inside_belt(F.col(dec), t), F.lit(False))
-        return self._by_box(df.where(inside), ra, dec, t, out).unionByName(self._by_rings(df.where(~inside), ra, dec, t, out))
-
-    def _by_box(self, df: DataFrame, ra: str, dec: str, t: Column, out: str) -> DataFrame:
-        u, v = self._diagonals(F.col(ra), F.col(dec))
-        df = df.withColumn("__u", u).withColumn("__v", v).withColumn("__box", self._box(F.col(dec), t))
-        for axis in ("__u", "__v"):
-            middle, box = F.col(axis), F.col("__box")
-            df = df.withColumn(axis, F.explode(F.sequence(F.floor(middle - box), F.floor(middle + box))))
-        return df.withColumn(out, self._belt(F.col("__u"), F.col("__v"))).drop("__u", "__v", "__box")
+            return self._by_rings(df, ra, dec, theta if isinstance(theta, Column) else F.lit(float(theta)), out)
+        if not isinstance(theta, Column):
+            return (self._by_boxes if theta <= self.widest else self._by_rings)(df, ra, dec, F.lit(float(theta)), out)
+        if self.widest <= 0:
+            return self._by_rings(df, ra, dec, theta, out)
+        small = F.coalesce(theta <= self.widest, F.lit(False))
+        return self._by_boxes(df.where(small), ra, dec, theta, out).unionByName(self._by_rings(df.where(~small), ra, dec, theta, out))
+
+    @property
+    def widest(self) -> float:
+        """The largest radius in degrees whose boxes are narrower than a face; a box reaches 3.8 theta n at most."""
+        return degrees((self.n - 3) / (8 * self.n))
+
+    def _by_boxes(self, df: DataFrame, ra: str, dec: str, theta: Column, out: str) -> DataFrame:
+        own = lambda name: F.col(f"__{name}")
+        kept = df.columns
+        for step in (self._frame, self._quarters):
+            df = df.withColumns({f"__{k}": c for k, c in step(own, F.col(ra), F.col(dec), theta).items()})
+        df = df.withColumn("__q", F.explode(F.sequence("__first", "__last")))
+        df = df.withColumns({f"__{k}": c for k, c in self._box(own, F.col(dec), theta).items()})
+        df = df.withColumn("__p", F.explode(F.sequence("__plo", "__phi")))
+        lo, hi = self._row(own, own("p"))
+        df = df.withColumns({"__lo": lo, "__hi": hi}).where("__hi >= __lo").withColumn("__k", F.explode(F.sequence("__lo", "__hi")))
+        df = df.where(self._owned(own, own("p"), own("k")))
+        north = F.col(dec) >= 0
+        df = df.withColumns({"__u": F.when(north, own("p")).otherwise(own("k")), "__v": F.when(north, own("k")).otherwise(own("p"))})
+        return df.select(*(F.col(c) for c in kept if c != out), self._cell(own("u"), own("v")).alias(out))
+
+    def cells_over(self, ra: Column, dec: Column, theta: Column | float) -> Column:
+        """The cover of a disc as an array: the steps of explode_over as nested lambdas."""
+        t = theta if isinstance(theta, Column) else F.lit(float(theta))
+        rings = super().cells_over(ra, dec, t)
+        if self.cover != "tight" or self.widest <= 0 or (not isinstance(theta, Column) and theta > self.widest):
+            return rings
+        let = lambda made, use: F.flatten(F.transform(F.array(F.struct(*(c.alias(k) for k, c in made.items()))), use))
+        also = lambda one, two: lambda name: two[name] if name in ("q", "first", "last") and not isinstance(two, Column) else one(name)
+
+        def quarters(f: Column) -> Column:
+            g = lambda name: f[name]
+            made = {k: g(k) for k in ("t", "z", "m", "w", "pole")} | self._quarters(g, ra, dec, t)
+            return let(made, lambda h: F.flatten(F.transform(F.sequence(h["first"], h["last"]), lambda q: boxes(h, q))))
+
+        def boxes(h: Column, q: Column) -> Column:
+            frame = also(lambda name: h[name], {"q": q, "first": h["first"], "last": h["last"]})
+            return let(self._box(frame, dec, t), lambda b: F.flatten(F.transform(F.sequence(b["plo"], b["phi"]), lambda p: row(frame, b, p))))
+
+        def row(frame: Callable[[str], Column], b: Column, p: Column) -> Column:
+            lo, hi = self._row(lambda name: b[name], p)
+            some = F.when(hi >= lo, F.sequence(lo, hi)).otherwise(F.array().cast("array<bigint>"))
+            north = dec >= 0
+            return F.transform(
+                F.filter(some, lambda k: self._owned(frame, p, k)), lambda k: self._cell(F.when(north, p).otherwise(k), F.when(north, k).otherwise(p))
+            )
+
+        boxed = let(self._frame(None, ra, dec, t), quarters)
+        return boxed if not isinstance(theta, Column) else F.when(theta <= self.widest, boxed).otherwise(rings)
+
+    def _frame(self, g, ra: Column, dec: Column, theta: Column) -> dict[str, Column]:
+        """Of a disc: ra in quarter circles, |sin dec|, the width of the cap's spike at its centre, how far it reaches in
+        ra (quarter circles), and whether it holds a pole. South is mirrored to the north."""
+        pole = F.abs(dec) + theta + EPS >= 90
+        reach = F.sin(F.radians(theta)) / F.cos(F.radians(dec))
+        wide = F.when(pole, 1.0).otherwise(F.asin(F.least(F.lit(1.0), reach)) * (2 / pi) + EPS)
+        return {"t": ra / 90, "z": F.abs(F.sin(F.radians(dec))), "m": self._edge(dec), "w": wide, "pole": pole}
+
+    def _quarters(self, g, ra: Column, dec: Column, theta: Column) -> dict[str, Column]:
+        """The quarters of the cap that a disc may touch; one, whichever, for a disc inside the belt."""
+        capped = F.abs(dec) + theta + EPS > BELT
+        end = lambda x: F.floor(F.when(capped, x).otherwise(g("t")))
+        return {"first": F.when(g("pole"), _L(0)).otherwise(end(g("t") - g("w"))), "last": F.when(g("pole"), _L(3)).otherwise(end(g("t") + g("w")))}
+
+    def _box(self, g, dec: Column, theta: Column) -> dict[str, Column]:
+        """Bounds, in the diagonal numbers of a quarter's plane, of a disc: of either number, their sum and difference.
+
+        Each is the centre's value and theta times the length of the value's gradient, the largest that the disc meets,
+        with pad for what curvature adds. A quarter's plane continues beyond its borders, so that a disc that crosses
+        them is bounded in each quarter's own plane. A disc that holds a pole fills the tips of all four spikes."""
+        n, half = self.n, F.radians(theta)
+        t, z, m, w, q = (g(x) for x in ("t", "z", "m", "w", "q"))
+        s = t - q
+        across = F.lit(12 / pi**2) / ((z + 1) * F.greatest(F.lit(1.0), m * m))
+        pad = half * half * (1.5 * n) + (1e-9 * n + 1e-7)
+        capped, belted = F.abs(dec) + theta + EPS > BELT, F.abs(dec) - theta - EPS < BELT
+        up = lambda cap, belt: F.greatest(F.when(capped, cap).otherwise(0.0), F.when(belted, belt).otherwise(0.0))
+        rise, fall = (z + 1) * 0.75, F.lit(1.0) - z * z
+        arm = lambda x: F.abs(x) + w
+        long = lambda x, y: half * n * F.sqrt(x + y) + pad
+        square = lambda x: x * x
+        tip = F.sin(F.radians(F.lit(90.0) - F.abs(dec) + theta) / 2) * (sqrt(6) / 2)  # half a spike's width at the disc's far side
+        mid = lambda pole, cap, belt: F.when(g("pole"), pole).when(m <= 1, cap).otherwise(belt) * n
+        wide = lambda x, pole: F.when(g("pole"), pole * n + pad).otherwise(x)
+        p, k = mid(q + tip, q + s * m, t + 0.5 - z * 0.75), mid(q + 2 - tip, q + 2 - (F.lit(1.0) - s) * m, t + 0.5 + z * 0.75)
+        pw, kw = (wide(long(across, up(rise * square(arm(x)), fall * 0.5625)), tip) for x in (s, F.lit(1.0) - s))
+        all_of = F.lit(8.0)
+        dw, tw = wide(long(F.lit(0.0), up(rise, fall * 2.25)) + pad, all_of), wide(long(across * 4, F.when(capped, rise * square(F.abs(s * 2 - 1) + w * 2)).otherwise(0.0)) + pad, all_of)
+        return {
+            "plo": F.floor(p - pw), "phi": F.floor(p + pw), "klo": F.floor(k - kw), "khi": F.floor(k + kw),
+            "dlo": k - p - dw - 1, "dhi": k - p + dw + 1, "slo": k + p - tw - 2, "shi": k + p + tw,
+        }
+
+    def _row(self, g, p: Column) -> tuple[Column, Column]:
+        """The first and last second diagonal number of a box's row."""
+        return F.greatest(g("klo"), F.ceil(g("dlo") + p), F.ceil(g("slo") - p)), F.least(g("khi"), F.floor(g("dhi") + p), F.floor(g("shi") - p))
+
+    def _owned(self, g, p: Column, k: Column) -> Column:
+        """Whether a box's cell exists and, for a disc in several quarters, has its centre in this one."""
+        there = F.abs(F.shiftright(k, self.level) - F.shiftright(p, self.level)) <= 1
+        return there & ((g("first") == g("last")) | (F.shiftright(p + k + (1 - self.n), self.level + 1) == g("q")))
 
     def _by_rings(self, df: DataFrame, ra: str, dec: str, t: Column, out: str) -> DataFrame:
         a, d = F.col(ra), F.col(dec)
@@ -145,10 +239,8 @@ class HealpixCells(Cells):
         df = df.withColumn("__hi", F.least(F.floor((a + F.col("__half")) * size / 360 + shift), F.col("__lo") + size - 1))
         df = df.where("__hi >= __lo").withColumn("__place", F.explode(F.sequence("__lo", "__hi"))).drop("__lo", "__hi", "__half")
         df = df.withColumn("__t", F.pmod((F.pmod(F.col("__place") - 1, size) + 1 - shift) * 4 / size, F.lit(4.0)))
-        u, v = self._numbers(z, F.col("__t"))
-        df = df.withColumn("__u", u).withColumn("__v", v)
-        cap = self._cap(z, F.col("__t"), F.least(row, _L(4 * self.n) - row) / F.lit(float(self.n)))
-        df = df.withColumn(out, F.when(F.abs(z) <= 2 / 3, self._belt(F.col("__u"), F.col("__v"))).otherwise(cap))
+        u, v = self._diagonals(z, F.col("__t"), F.least(row, _L(4 * self.n) - row) / F.lit(float(self.n)))
+        df = df.withColumns({"__u": u, "__v": v}).withColumn(out, self._cell(F.col("__u"), F.col("__v")))
         return df.drop("__row", "__size", "__shift", "__z", "__place", "__t", "__u", "__v")
 
     def face_of(self, ra: Column, dec: Column) -> Column:
@@ -187,27 +279,6 @@ class HealpixCells(Cells):
         size = self._ring_size(ring)
         return (F.pmod(place - 1, size) + 1 - self._ring_shift(ring)) * 360 / size, F.degrees(F.asin(self._ring_z(ring)))
 
-    # --- covers
-
-    def _inside_belt(self, dec: Column, theta: Column) -> Column:
-        """Whether the box in diagonal numbers serves: the disc stays in the belt, and the box is narrower than a face."""
-        if self.cover != "tight":
-            return F.lit(False)
-        limit = degrees(0.7297276562269663)  # asin(2/3)
-        return (F.abs(dec) + theta < limit) & (self._box(dec, theta) * 2 + 2 < self.n)
-
-    def _box(self, dec: Column, theta: Column) -> Column:
-        """How far a disc reaches in either diagonal number: the gradient's length times theta, and a bound of what
-        curvature adds."""
-        n, t, c = self.n, F.radians(theta), F.cos(F.radians(dec))
-        slope = F.sqrt(F.lit((2 * n / pi) ** 2) / (c * c) + c * c * ((0.75 * n) ** 2))
-        return slope * t + t * t * (1.5 * n) + 1e-9 * n + 1e-7
-
-    def _diagonals(self, ra: Column, dec: Column) -> tuple[Column, Column]:
-        n = self.n
-        middle, tilt = (ra / 90 + 0.5) * n, F.sin(F.radians(dec)) * (0.75 * n)
-        return middle - tilt, middle + tilt
-
     def _rings(self, dec: Column, theta: Column) -> tuple[Column, Column]:
         wide = theta + self.reach + EPS
         top, bottom = F.least(F.lit(90.0), dec + wide), F.greatest(F.lit(-90.0), dec - wide)
@@ -225,24 +296,16 @@ class HealpixCells(Cells):
         return F.when(spare < 0, -1e9).when(down * (1 - 1e-12) <= spare, 180.0).otherwise(arc)
 
     def rows_over(self, ra: Column, dec: Column, theta: Column) -> tuple[Column, Column]:
-        inside, box = self._inside_belt(dec, theta), self._box(dec, theta)
-        u, _ = self._diagonals(ra, dec)
         first, last = self._rings(dec, theta)
-        return F.when(inside, F.floor(u - box)).otherwise(F.least(first, last)), F.when(inside, F.floor(u + box)).otherwise(last)
+        return F.least(first, last), last
 
     def row_over(self, ra: Column, dec: Column, theta: Column, row: Column) -> tuple[Column, Column]:
-        inside, box = self._inside_belt(dec, theta), self._box(dec, theta)
-        _, v = self._diagonals(ra, dec)
         size, shift = self._ring_size(row), self._ring_shift(row)
         half = self._ring_half(dec, theta, self._ring_z(row))
         lo = F.ceil((ra - half) * size / 360 + shift)
-        hi = F.least(F.floor((ra + half) * size / 360 + shift), lo + size - 1)
-        return F.when(inside, F.floor(v - box)).otherwise(lo), F.when(inside, F.floor(v + box)).otherwise(hi)
+        return lo, F.least(F.floor((ra + half) * size / 360 + shift), lo + size - 1)
 
     def cell_at(self, ra: Column, dec: Column, theta: Column, row: Column, place: Column) -> Column:
-        n = self.n
         size = self._ring_size(row)
         t = (F.pmod(place - 1, size) + 1 - self._ring_shift(row)) * 4 / size
-        q = F.least(row, _L(4 * n) - row)
-        ringed = self._cell(self._ring_z(row), F.pmod(t, F.lit(4.0)), q / F.lit(float(n)))
-        return F.when(self._inside_belt(dec, theta), self._belt(row, place)).otherwise(ringed)
+        return self._cell(*self._diagonals(self._ring_z(row), F.pmod(t, F.lit(4.0)), F.least(row, _L(4 * self.n) - row) / F.lit(float(self.n))))

@@ -60,7 +60,11 @@ def close(theta: float | Column, formula: str = "haversine") -> Column:
 
 
 def join_cells(copies: DataFrame, single: DataFrame, theta: float | Column, strategy: str = "auto", formula: str = "haversine", also: Column | None = None, keys: tuple[str, ...] = ("sid",)) -> DataFrame:
-    """The single join: equal cells, then the distance test inside the join; (ref_id, sam_id, sep_deg)."""
+    """The single join: equal cells, then the distance test inside the join; (ref_id, sam_id, sep_deg).
+
+    Rows without a cell get numbers that meet nothing: a key that cannot be null needs no filter, and the optimizer
+    would compute every cell a second time inside one."""
+    copies, single = copies.withColumn("sid", F.coalesce("sid", F.lit(-1).cast("bigint"))), single.withColumn("sid", F.coalesce("sid", F.lit(-2).cast("bigint")))
     hint = JOINS[strategy]
     if hint == "broadcast" and plan_bytes(single) > BROADCAST_BYTES:
         hint = "merge"

@@ -12,11 +12,12 @@ from skyjoin.cells import HealpixCells, LatLonCells, ZoneCells
 from skyjoin.cells.healpix import gather, spread
 from skyjoin.sql import zone_cover
 
-SPECIAL_DEC = [90.0, -90.0, 89.9999, -89.9999, math.degrees(math.asin(2 / 3)), -math.degrees(math.asin(2 / 3)), 0.0]
-SPECIAL_RA = [0.0, 90.0, 180.0, 270.0, 359.99999, 1e-5]
+BELT = math.degrees(math.asin(2 / 3))
+SPECIAL_DEC = [90.0, -90.0, 89.9999, -89.9999, BELT, -BELT, BELT - 0.003, BELT + 0.003, -BELT - 0.4, 89.0, -89.7, 0.0]
+SPECIAL_RA = [0.0, 90.0, 180.0, 270.0, 359.99999, 1e-5, 89.9, 90.003, 179.997]
 
 
-def discs(theta: float, n: int = 250, seed: int = 5):
+def discs(theta: float, n: int = 600, seed: int = 5):
     """(number, centre, a point inside) rows; poles, the belt's edge and ra 0 among the centres."""
     rng = np.random.default_rng(seed)
     out = []
@@ -34,7 +35,7 @@ def discs(theta: float, n: int = 250, seed: int = 5):
 
 @pytest.mark.parametrize(
     "scheme,theta",
-    [(HealpixCells(13), 0.0056), (HealpixCells(6), 1.0), (HealpixCells(3), 5.0), (HealpixCells(0), 2.0), (HealpixCells(13, "inclusive"), 0.0056), (HealpixCells(5), 40.0), (ZoneCells(), 0.0056), (ZoneCells(3.0), 5.0), (LatLonCells(0.7), 1.0)],
+    [(HealpixCells(13), 0.0056), (HealpixCells(6), 1.0), (HealpixCells(3), 5.0), (HealpixCells(4), 4.0), (HealpixCells(2), 1.5), (HealpixCells(9), 0.2), (HealpixCells(20), 0.0001), (HealpixCells(0), 2.0), (HealpixCells(13, "inclusive"), 0.0056), (HealpixCells(5), 40.0), (ZoneCells(), 0.0056), (ZoneCells(3.0), 5.0), (LatLonCells(0.7), 1.0)],
     ids=str,
 )
 def test_cover_holds_the_disc(spark, scheme, theta):
@@ -48,6 +49,9 @@ def test_cover_holds_the_disc(spark, scheme, theta):
     assert exploded.join(arrays, "i").where("a <> b").count() == 0
     assigned = scheme.assign(rows, "qra", "qdec").where(F.col("sid") != scheme.cell_of(F.col("qra"), F.col("qdec")))
     assert assigned.count() == 0
+    held = scheme.explode_over(centres, "ra", "dec", theta).select("i", "sid")
+    assert held.count() == held.distinct().count()
+    assert rows.withColumn("sid", F.col("i") * 0 + scheme.cell_of(F.col("qra"), F.col("qdec"))).join(held, ["i", "sid"], "left_anti").count() == 0
 
 
 @pytest.mark.parametrize("level", [0, 1, 3])
