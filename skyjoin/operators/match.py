@@ -14,11 +14,15 @@ from pyspark.sql.window import Window
 from ..cells import Cells, HealpixCells, LatLonCells
 from ..fixtures import LEVEL, THETA
 from ..functions.geometry import separation, within
+from ..scratch import cut
 from .replicate import assign_cell, replicate
 
 JOINS = {"auto": None, "merge": "merge", "shuffle_hash": "shuffle_hash", "broadcast": "broadcast"}
 #: Bytes of a catalog's plan up to which the hint `broadcast` is followed; beyond it the join is a merge.
 BROADCAST_BYTES = 512 << 20
+#: Estimated bytes of both catalogs from which hot cells are looked for unasked, on a sample of this fraction; the cost of a
+#: cell that is a task's work of some seconds. The optimizer's stand-in for an unknown size is UNKNOWN or more.
+SPLIT_BYTES, SPLIT_SAMPLE, LARGE_CELL, UNKNOWN = 64 << 30, 1 / 64, 1 << 28, 1 << 60
 
 
 @dataclass(frozen=True)
@@ -30,6 +34,8 @@ class MatchConfig:
     strategy: str = "auto"
     build_ref: str = "smaller"
     formula: str = "haversine"
+    #: Distance evaluations above which a cell is cut into parts; None: LARGE_CELL for catalogs over SPLIT_BYTES, else no cut.
+    hot: int | None = None
 
     def but(self, **changes) -> MatchConfig:
         return replace(self, **changes)
@@ -84,11 +90,18 @@ def match_pairs(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfi
     near = F.abs(F.timestamp_diff("MICROSECOND", F.col(f"ref_{time_col}"), F.col(f"sam_{time_col}"))) <= int(time_tol * 1e6) if time_tol is not None else None
     first = {"smaller": lambda: choose_reference(ref, sam), "larger": lambda: not choose_reference(ref, sam), "first": lambda: True, "second": lambda: False}[config.build_ref]() or radius
     theta = F.col(f"ref_{radius}") if radius else config.theta
-    if first:
-        copies, single = replicate(r, theta, config.scheme, "ref_ra", "ref_dec"), assign_cell(s, config.scheme, "sam_ra", "sam_dec")
-    else:
-        copies, single = replicate(s, theta, config.scheme, "sam_ra", "sam_dec"), assign_cell(r, config.scheme, "ref_ra", "ref_dec")
-    return join_cells(copies, single, theta, config.strategy, config.formula, near)
+    side, other = ("ref", "sam") if first else ("sam", "ref")
+    copied, kept = (r, s) if first else (s, r)
+    sides = lambda a, b: (replicate(a, theta, config.scheme, f"{side}_ra", f"{side}_dec"), assign_cell(b, config.scheme, f"{other}_ra", f"{other}_dec"))
+    hot = config.hot or (LARGE_CELL if SPLIT_BYTES < plan_bytes(r) + plan_bytes(s) < UNKNOWN else None)
+    if hot is None:
+        return join_cells(*sides(copied, kept), theta, config.strategy, config.formula, near)
+    from ..plans.workload import sampled_histogram, split_hot_cells
+
+    f = SPLIT_SAMPLE if config.hot is None else 1.0
+    found = sampled_histogram(*sides(copied.sample(f, 7), kept.sample(f, 8)), f)
+    split = split_hot_cells(*sides(copied, kept), found, hot, ids=(f"{side}_id", f"{other}_id"))
+    return join_cells(*split, theta, config.strategy, config.formula, near, keys=("sid", "salt"))
 
 
 def cross_match(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfig(), how: str = "inner", **options) -> DataFrame:
@@ -101,15 +114,25 @@ def cross_match(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfi
         return pairs
     if how in ("semi", "anti"):
         return ref.join(pairs.select(F.col("ref_id").alias("obs_id")).distinct(), "obs_id", f"left_{how}")
-    lone_ref = lambda: ref.select(F.col("obs_id").alias("ref_id")).join(pairs.select("ref_id").distinct(), "ref_id", "left_anti").select("ref_id", F.lit(None).cast("bigint").alias("sam_id"), F.lit(None).cast("double").alias("sep_deg"))
-    lone_sam = lambda: sam.select(F.col("obs_id").alias("sam_id")).join(pairs.select("sam_id").distinct(), "sam_id", "left_anti").select(F.lit(None).cast("bigint").alias("ref_id"), "sam_id", F.lit(None).cast("double").alias("sep_deg"))
-    if how == "left":
-        return pairs.unionByName(lone_ref())
-    if how == "right":
-        return pairs.unionByName(lone_sam())
+    if how not in ("left", "right", "full"):
+        raise ValueError(f"no join form {how}")
+    if how == "full":
+        pairs = cut(pairs, "pairs")  # read twice below
+    out = _with_lone(pairs, ref, "ref") if how in ("left", "full") else _with_lone(pairs, sam, "sam")
     if how == "full":
-        return pairs.unionByName(lone_ref()).unionByName(lone_sam())
-    raise ValueError(f"no join form {how}")
+        lone = sam.select(F.col("obs_id").alias("sam_id")).join(pairs.select("sam_id").distinct(), "sam_id", "left_anti")
+        out = out.unionByName(lone.select(F.lit(None).cast("bigint").alias("ref_id"), "sam_id", F.lit(None).cast("double").alias("sep_deg")))
+    return out
+
+
+def _with_lone(pairs: DataFrame, side: DataFrame, name: str) -> DataFrame:
+    """Pairs, and a row for each row of one side without a partner; the match runs once.
+
+    Ids are counted first, since one that repeats has all its pairs already and must not meet them again."""
+    ids = side.groupBy(F.col("obs_id").alias(f"{name}_id")).agg(F.count("*").alias("__rows"))
+    out = ids.join(pairs.withColumnRenamed(f"{name}_id", "__id"), F.col(f"{name}_id").eqNullSafe(F.col("__id")), "left")
+    again = F.when(F.col("sep_deg").isNull(), F.col("__rows")).otherwise(F.lit(1).cast("bigint"))
+    return out.withColumn("__rows", F.explode(F.sequence(F.lit(1).cast("bigint"), again))).select("ref_id", "sam_id", "sep_deg")
 
 
 def self_match(df: DataFrame, config: MatchConfig = MatchConfig(), pairs: str = "all") -> DataFrame:
@@ -182,8 +205,22 @@ def enrich(pairs: DataFrame, payload: DataFrame, side: str, key: str = "obs_id")
     return pairs.join(payload.withColumnRenamed(key, f"{side}_id"), f"{side}_id")
 
 
-def explain_match(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfig()) -> dict:
-    """What a match would do: which side it copies, the estimates behind that, and the physical plan."""
+def explain_match(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfig(), cost: bool = False, bins: int = 8) -> dict:
+    """What a match would do: which side it copies, the estimates behind that, and the physical plan.
+
+    cost adds what a job has to count: the average cover, the distance evaluations, and the loads of so many bins."""
     first = choose_reference(ref, sam)
     plan = match_pairs(ref, sam, config)._jdf.queryExecution().simpleString()
-    return {"copied": "ref" if first else "sam", "ref_bytes": plan_bytes(ref), "sam_bytes": plan_bytes(sam), "scheme": repr(config.scheme), "theta": config.theta, "strategy": config.strategy, "plan": plan}
+    out = {
+        "copied": "ref" if first else "sam", "ref_bytes": plan_bytes(ref), "sam_bytes": plan_bytes(sam), "scheme": repr(config.scheme),
+        "level": getattr(config.scheme, "level", None), "theta": config.theta, "strategy": config.strategy, "plan": plan,
+    }
+    if cost:
+        from ..plans.workload import cell_histogram, decompose_greedy, match_cost
+
+        copied, kept = (ref, sam) if first else (sam, ref)
+        copies = replicate(points(copied, "ref"), config.theta, config.scheme, "ref_ra", "ref_dec")
+        hist = cut(cell_histogram(copies, assign_cell(points(kept, "sam"), config.scheme, "sam_ra", "sam_dec")), "histogram")
+        made, rows = hist.agg(F.sum("n_ref")).first()[0] or 0, copied.count()
+        out |= {"copies": made, "cells_a_disc": made / rows if rows else 0.0, "distance_evals": match_cost(hist).first()[0], "bin_loads": decompose_greedy(hist, bins).loads}
+    return out

@@ -10,14 +10,15 @@ from pyspark.sql import functions as F
 from ..operators.match import MatchConfig, join_cells, points
 from ..operators.replicate import assign_cell, replicate
 from .routing import redistribute, route
-from .workload import Plan, cell_histogram, greedy
+from .workload import Plan, cell_histogram, greedy, planned_units
 
 
 @dataclass
 class MatchPlan:
     """A match whose cells are dealt into bins of like cost. Steps are lazy but for the histogram that decompose() reads.
 
-    bits: how many trailing bits of a cell's number a planned unit leaves out, so that the driver sees few units."""
+    bits: how many trailing bits of a cell's number a planned unit leaves out; decompose() raises it until the driver
+    sees few units."""
 
     ref: DataFrame
     sam: DataFrame
@@ -39,10 +40,8 @@ class MatchPlan:
         """Bins from exact costs, summed over planned units on the executors."""
         if self.copies is None:
             self.prepare()
-        cost = cell_histogram(self.copies, self.single, "inner").groupBy(F.shiftright("sid", self.bits).alias("unit")).agg(F.sum(F.col("n_ref") * F.col("n_sam")).alias("cost"))
-        if cost.count() > 1_000_000:
-            raise ValueError("too many units for one plan; raise bits")
-        self.plan = greedy([(r.unit, r.cost) for r in cost.collect()], self.bins)
+        units, self.bits = planned_units(cell_histogram(self.copies, self.single, "inner"), self.bits)
+        self.plan = greedy(units, self.bins)
         return self
 
     def redistribute(self) -> tuple[DataFrame, DataFrame]:

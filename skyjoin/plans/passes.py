@@ -7,7 +7,6 @@ from concurrent.futures import ThreadPoolExecutor
 
 import numpy as np
 import pyarrow as pa
-from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -15,7 +14,7 @@ from ..cells import ZoneCells
 from ..fixtures import THETA
 from ..operators.match import MatchConfig, join_cells, match_pairs, points, separation_of, close
 from ..operators.replicate import assign_cell, replicate
-from ..scratch import scratch
+from ..scratch import cut, scratch
 
 
 def one_pass(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfig()) -> DataFrame:
@@ -28,23 +27,25 @@ def slices(ref: DataFrame, k: int) -> list[DataFrame]:
     return [ref.where(F.pmod(F.xxhash64("obs_id"), F.lit(k)) == i) for i in range(k)]
 
 
-def pin_sample(sam: DataFrame, config: MatchConfig, parts: int | None = None) -> DataFrame:
-    """The sample with its cells, dealt by cell once and kept on the executors' disks (two copies, so that a lost
-    executor costs nothing)."""
+def dealt_sample(sam: DataFrame, config: MatchConfig, parts: int | None = None) -> DataFrame:
+    """The sample with its cells, dealt and sorted by cell once, as a table in the shared folder."""
     n = parts or int(sam.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    return assign_cell(points(sam, "sam"), config.scheme, "sam_ra", "sam_dec").repartition(n, "sid").persist(StorageLevel.DISK_ONLY_2)
+    return cut(assign_cell(points(sam, "sam"), config.scheme, "sam_ra", "sam_dec").repartition(n, "sid").sortWithinPartitions("sid"), "sample")
 
 
-def _slice_pairs(part: DataFrame, pinned: DataFrame, config: MatchConfig) -> DataFrame:
-    return join_cells(replicate(points(part, "ref"), config.theta, config.scheme, "ref_ra", "ref_dec"), pinned, config.theta, config.strategy, config.formula)
+def _slice_pairs(part: DataFrame, kept: DataFrame, config: MatchConfig) -> DataFrame:
+    return join_cells(replicate(points(part, "ref"), config.theta, config.scheme, "ref_ra", "ref_dec"), kept, config.theta, config.strategy, config.formula)
 
 
 def sliced(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfig(), k: int = 4) -> DataFrame:
-    """The reference in k slices, each joined with the whole sample; copies of one slice exist at a time."""
-    pinned = pin_sample(sam, config)
+    """The reference in k slices, each joined with the whole sample; copies of one slice exist at a time.
+
+    The sample with its cells is written once, dealt by cell, to the shared folder, and read by each slice: nothing is
+    pinned on executors, and a lost one costs a task."""
+    kept = dealt_sample(sam, config)
     out = None
     for part in slices(ref, k):
-        pairs = _slice_pairs(part, pinned, config)
+        pairs = _slice_pairs(part, kept, config)
         out = pairs if out is None else out.unionByName(pairs)
     return out
 
@@ -54,16 +55,14 @@ def overlapped(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfig
     pairs to a path of its own in the shared folder, and a slice that failed can be run again alone."""
     spark = ref.sparkSession
     path = path or scratch(spark, "pairs")
-    pinned = pin_sample(sam, config)
-    pinned.count()
+    kept = dealt_sample(sam, config)
 
     def run(job: tuple[int, DataFrame]) -> None:
         i, part = job
-        _slice_pairs(part, pinned, config).write.mode("overwrite").parquet(f"{path}/slice={i}")
+        _slice_pairs(part, kept, config).write.mode("overwrite").parquet(f"{path}/slice={i}")
 
     with ThreadPoolExecutor(inflight) as pool:
         list(pool.map(run, enumerate(slices(ref, k))))
-    pinned.unpersist()
     return spark.read.parquet(path).select("ref_id", "sam_id", "sep_deg")
 
 

@@ -11,6 +11,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..scratch import cut
+
 #: Cells of a histogram that may come to the driver; coarsen before, or use decompose_prefix.
 MOST_CELLS = 1_000_000
 
@@ -22,9 +24,10 @@ def cell_histogram(copies: DataFrame, single: DataFrame, how: str = "full") -> D
     return both.select("sid", F.coalesce("n_ref", F.lit(0).cast("bigint")).alias("n_ref"), F.coalesce("n_sam", F.lit(0).cast("bigint")).alias("n_sam"))
 
 
-def sampled_histogram(copies: DataFrame, single: DataFrame, fraction: float, seed: int = 7) -> DataFrame:
-    """An estimate of the histogram from a fraction of both sides."""
-    rough = cell_histogram(copies.sample(fraction, seed), single.sample(fraction, seed + 1))
+def sampled_histogram(copies: DataFrame, single: DataFrame, fraction: float) -> DataFrame:
+    """An estimate of the histogram of occupied cells from both sides of a sample: of this fraction of the points, drawn
+    before they are copied."""
+    rough = cell_histogram(copies, single, "inner")
     return rough.select("sid", *((F.col(c) / fraction).cast("bigint").alias(c) for c in ("n_ref", "n_sam")))
 
 
@@ -102,26 +105,34 @@ def coarse_costs(histogram: DataFrame, bits: int) -> DataFrame:
     return costs(histogram).groupBy(F.shiftright("sid", bits).alias("sid")).agg(F.sum("cost").alias("cost"))
 
 
-def decompose_greedy(histogram: DataFrame, bins: int, bits: int = 0, largest_first: bool = False) -> Plan:
-    """The greedy plan on the driver, over at most MOST_CELLS cells; more are coarsened by two bits until they fit."""
-    found = coarse_costs(histogram, bits) if bits else costs(histogram)
+def planned_units(histogram: DataFrame, bits: int = 0) -> tuple[list[tuple[int, int]], int]:
+    """Costs (unit, cost) for the driver, at most MOST_CELLS, and how many bits of a cell's number a unit leaves out.
+
+    The costs are written once; more than MOST_CELLS are summed by two bits fewer until they fit."""
+    found = cut(coarse_costs(histogram, bits) if bits else costs(histogram), "costs")
     while found.count() > MOST_CELLS:
         bits += 2
-        found = coarse_costs(histogram, bits)
-    return greedy([(r["sid"], r["cost"]) for r in found.collect()], bins, largest_first)
+        found = found.groupBy(F.shiftright("sid", 2).alias("sid")).agg(F.sum("cost").alias("cost"))
+    return [(r["sid"], r["cost"]) for r in found.collect()], bits
+
+
+def decompose_greedy(histogram: DataFrame, bins: int, bits: int = 0, largest_first: bool = False) -> Plan:
+    """The greedy plan on the driver, over at most MOST_CELLS units of cells."""
+    return greedy(planned_units(histogram, bits)[0], bins, largest_first)
 
 
-def decompose_prefix(histogram: DataFrame, bins: int, zones: int = 64) -> DataFrame:
+def decompose_prefix(histogram: DataFrame, bins: int, zones: int | None = None) -> DataFrame:
     """(sid, cost, bin): contiguous bins from running sums, without a walk on the driver.
 
     A cell's bin is where the middle of its cost interval falls; a bin's load is at most the mean plus one cell.
-    Running sums are taken inside ranges of cells and offset by the ranges' totals, so no task sorts all cells."""
-    c = costs(histogram)
-    total = c.agg(F.coalesce(F.sum("cost"), F.lit(0)).alias("total"), F.min("sid").alias("first"), F.max("sid").alias("last"))
+    Running sums are taken inside ranges of cells and offset by the ranges' totals. Ranges are bounded by approximate
+    quantiles of the cells' numbers, as many as shuffle partitions, so that dense sky does not gather in one task."""
+    c = cut(costs(histogram), "costs")
+    zones = zones or int(histogram.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    total = c.agg(F.coalesce(F.sum("cost"), F.lit(0)).alias("total"), F.percentile_approx("sid", [i / zones for i in range(1, zones)] or [0.5], 10 * zones).alias("borders"))
     c = c.crossJoin(F.broadcast(total))  # one row
-    width = F.greatest(F.lit(1).cast("bigint"), F.floor((F.col("last") - F.col("first")) / zones) + 1)
-    c = c.withColumn("zone", F.floor((F.col("sid") - F.col("first")) / width))
-    sums = c.groupBy("zone").agg(F.sum("cost").alias("zone_cost"))  # at most `zones` + 1 rows
+    c = c.withColumn("zone", F.size(F.filter("borders", lambda x: x < F.col("sid")))).drop("borders")
+    sums = c.groupBy("zone").agg(F.sum("cost").alias("zone_cost"))  # at most `zones` rows
     before = sums.withColumn("before", F.coalesce(F.sum("zone_cost").over(Window.orderBy("zone").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("bigint")))
     c = c.join(F.broadcast(before.select("zone", "before")), "zone")
     inside = F.coalesce(F.sum("cost").over(Window.partitionBy("zone").orderBy("sid").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0).cast("bigint"))
@@ -129,18 +140,25 @@ def decompose_prefix(histogram: DataFrame, bins: int, zones: int = 64) -> DataFr
     return c.withColumn("mid2", middle).select("sid", "cost", F.least(F.lit(bins - 1).cast("bigint"), F.floor(F.col("mid2") * bins / (F.col("total") * 2))).alias("bin"))
 
 
-def split_hot_cells(copies: DataFrame, single: DataFrame, histogram: DataFrame, limit: int, most: int = 1_000) -> tuple[DataFrame, DataFrame]:
-    """Both sides with a column salt, cells that cost over `limit` cut into parts: each sample point goes to one part,
-    each copy to all parts of its cell, so that pairs still arise once. Join on (sid, salt).
+def split_hot_cells(copies: DataFrame, single: DataFrame, histogram: DataFrame, limit: int, ids: tuple[str, str] = ("ref_id", "sam_id")) -> tuple[DataFrame, DataFrame]:
+    """Both sides with a column salt, cells that cost over `limit` cut into parts of about that cost. Join on (sid, salt).
 
-    Parts are at most `most`; hot cells are at most total cost / limit, and are broadcast only while few."""
-    hot = costs(histogram).where(F.col("cost") > limit).select("sid", F.least(F.lit(most), F.ceil(F.col("cost") / limit)).cast("bigint").alias("parts"))
+    Parts are a grid of a by b: each copy goes to one row and all its columns, each sample point to one column and all
+    its rows, so pairs still arise once. a and b are in proportion to the two counts, so that neither side is multiplied
+    more than it must be, and each part holds at most about sqrt(limit) rows of either side. Hot cells are at most total
+    cost / limit, and are broadcast only while few."""
+    hot = histogram.where(F.col("n_ref").cast("double") * F.col("n_sam") > limit)
+    size = float(limit) ** 0.5
+    rows, columns = (F.greatest(F.lit(1), F.ceil(F.col(n) / F.lit(size))).cast("bigint") for n in ("n_ref", "n_sam"))
+    hot = cut(hot.select("sid", rows.alias("a"), columns.alias("b")), "hot-cells")
     if hot.count() <= MOST_CELLS:
         hot = F.broadcast(hot)
-    parts = F.coalesce("parts", F.lit(1).cast("bigint"))
-    s = single.join(hot, "sid", "left").withColumn("salt", F.pmod(F.xxhash64("sam_id", "sam_ra", "sam_dec"), parts)).drop("parts")
-    r = copies.join(hot, "sid", "left").withColumn("salt", F.explode(F.sequence(F.lit(0).cast("bigint"), parts - 1))).drop("parts")
-    return r, s
+    a, b = (F.coalesce(x, F.lit(1).cast("bigint")) for x in ("a", "b"))
+    upto = lambda x: F.explode(F.sequence(F.lit(0).cast("bigint"), x - 1))
+    drawn = lambda column, seed, x: F.pmod(F.xxhash64(column, F.lit(seed)), x)
+    r = copies.join(hot, "sid", "left").withColumn("at", upto(b)).withColumn("salt", F.col("at") + drawn(ids[0], 1, a) * b)
+    s = single.join(hot, "sid", "left").withColumn("at", upto(a)).withColumn("salt", F.col("at") * b + drawn(ids[1], 2, b))
+    return r.drop("a", "b", "at"), s.drop("a", "b", "at")
 
 
 def both_sides(copies: DataFrame, single: DataFrame, histogram: DataFrame) -> tuple[DataFrame, DataFrame]:

@@ -137,7 +137,36 @@ def test_hot_cells_split(spark):
     hist = workload.cell_histogram(copies, single, "inner")
     r, s = workload.split_hot_cells(copies, single, hist, 20)
     assert s.select("salt").distinct().count() > 1
-    assert ids(match.join_cells(r, s, THETA, keys=("sid", "salt"))) == ids(match.join_cells(copies, single, THETA))
+    want = ids(match.join_cells(copies, single, THETA))
+    assert ids(match.join_cells(r, s, THETA, keys=("sid", "salt"))) == want
+    assert ids(match.match_pairs(c, h, MatchConfig(hot=30))) == want  # either side cut, or both
+    assert ids(match.self_match(h.limit(400), MatchConfig(hot=100))) == ids(match.self_match(h.limit(400)))
+
+
+def test_large_catalogs_are_split_by_themselves(spark, monkeypatch):
+    monkeypatch.setattr(match, "SPLIT_BYTES", 1)
+    monkeypatch.setattr(match, "LARGE_CELL", 500)
+    e, h = catalog(spark, SF, "E"), catalog(spark, SF, "H")
+    pairs = match.match_pairs(e, h)
+    assert "salt" in pairs._jdf.queryExecution().simpleString()
+    assert ids(pairs) == ids(baselines.baseline_zone_band(e, h))
+
+
+def test_outer_forms_match_once(spark):
+    e, o = catalog(spark, SF, "E").limit(300), catalog(spark, SF, "O")
+    e = e.unionByName(e.limit(20)).unionByName(spark.createDataFrame([(None, 0, 12.0, 34.0), (7, 0, None, None)], SCHEMA))
+    pairs = match.match_pairs(e, o)
+    lone = e.join(pairs.select(F.col("ref_id").alias("obs_id")).distinct(), "obs_id", "left_anti")
+    left = match.cross_match(e, o, how="left")
+    assert left.count() == pairs.count() + lone.count() and left.where("sep_deg is null").count() == lone.count()
+    assert match.cross_match(o, e, how="right").exceptAll(left.select(F.col("sam_id").alias("ref_id"), F.col("ref_id").alias("sam_id"), "sep_deg")).count() == 0
+    assert left._jdf.queryExecution().optimizedPlan().toString().count("explode") == match.match_pairs(e, o)._jdf.queryExecution().optimizedPlan().toString().count("explode") + 1
+
+
+def test_explained_costs(spark):
+    found = match.explain_match(catalog(spark, SF, "E"), catalog(spark, SF, "O"), cost=True, bins=4)
+    assert found["level"] == 13 and 6 < found["cells_a_disc"] < 7 and sum(found["bin_loads"]) == found["distance_evals"] > 7524
+
 
 
 def test_single_assignment_loses_pairs(spark):
@@ -171,7 +200,8 @@ def test_choice_of_level_and_coarsening(spark):
     hist = spark.createDataFrame([(i, 1, 1) for i in range(64)], "sid bigint, n_ref bigint, n_sam bigint")
     assert workload.coarsen(hist, 2).count() == 16
     assert sorted(workload.decompose_greedy(hist, 4, bits=2).loads) == [16, 16, 16, 16]
-    assert workload.sampled_histogram(hist.drop("n_ref", "n_sam"), hist.drop("n_ref", "n_sam"), 0.5).count() > 0
+    cells = hist.drop("n_ref", "n_sam")
+    assert {(r.n_ref, r.n_sam) for r in workload.sampled_histogram(cells, cells, 0.5).collect()} == {(2, 2)}
 
 
 def test_common_sky_drops_points_and_no_pairs(spark):
