@@ -36,12 +36,19 @@ def spread(x: Column, bits: int = 31) -> Column:
     return out
 
 
-def gather(x: Column) -> Column:
-    """Undoes spread; bits at odd places are dropped."""
-    x = x.bitwiseAND(_L(0x5555555555555555))
-    for by, mask in ((1, 0x3333333333333333), (2, 0x0F0F0F0F0F0F0F0F), (4, 0x00FF00FF00FF00FF), (8, 0x0000FFFF0000FFFF), (16, 0x00000000FFFFFFFF)):
-        x = x.bitwiseOR(F.shiftright(x, by)).bitwiseAND(_L(mask))
-    return x
+def gather(x: Column, bits: int = 31) -> Column:
+    """Undoes spread for a number of so many bits at the even places; bits at odd places are dropped."""
+    table = F.lit([sum((b >> (2 * i) & 1) << i for i in range(4)) for b in range(256)]).cast("array<bigint>")
+    parts = [F.shiftleft(table[F.shiftright(x, 8 * i).bitwiseAND(_L(255)).cast("int")], 4 * i) for i in range(max(1, -(-bits // 4)))]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.bitwiseOR(p)
+    return out
+
+
+def settled(value: Column) -> Column:
+    """A value that filters on it are not pushed below: the optimizer would copy its whole expression into them."""
+    return F.explode(F.array(value))
 
 
 @dataclass(frozen=True)
@@ -112,6 +119,53 @@ class HealpixCells(Cells):
         u, v = self._diagonals(*map(F.col, ("__z", "__t", "__m")))
         return df.withColumns({"__u": u, "__v": v}).withColumn(out, self._cell(F.col("__u"), F.col("__v"))).drop("__z", "__t", "__m", "__u", "__v")
 
+    # --- ring order
+
+    def with_ring(self, df: DataFrame, sid: str = "sid", out: str = "ring_sid") -> DataFrame:
+        """df with each cell's number in RING order (rings from the north, each from ra 0 on), from its NESTED number.
+
+        In steps, each value computed once; so is with_nested."""
+        n = self.n
+        face, c, x, y, u, v, ring, m = (F.col(f"__{k}") for k in ("face", "c", "x", "y", "u", "v", "ring", "m"))
+        steps = [
+            {"face": F.shiftright(sid, 2 * self.level), "x": gather(F.col(sid), self.level), "y": gather(F.shiftright(sid, 1), self.level)},
+            {"c": face.bitwiseAND(_L(3)), "x": x.bitwiseAND(_L(n - 1)), "y": y.bitwiseAND(_L(n - 1))},
+            {"u": F.when(face >= 8, c + 1).otherwise(c) * n + (_L(n - 1) - y), "v": F.when(face < 4, c + 1).otherwise(c) * n + x},
+            {"ring": _L(2 * n) - (v - u)},
+            {"m": F.least(ring, _L(4 * n) - ring), "start": self._ring_start(ring)},
+        ]
+        for step in steps:
+            df = df.withColumns({f"__{k}": e for k, e in step.items()})
+        # places in a ring: in a cap counted from its quarter's start, in the belt from ra 0
+        in_cap = F.shiftright(c * 2 * m + (u + v + 1 - 2 * n - c * 2 * n) + m + 1, 1)
+        in_belt = F.pmod(F.shiftright(u + v + 1 - n + F.pmod(ring - n + 1, _L(2)), 1) - 1, _L(4 * n)) + 1
+        df = df.withColumn(out, settled(F.col("__start") + F.when(m < n, in_cap).otherwise(in_belt) - 1))
+        return df.drop("__start", *(f"__{k}" for step in steps for k in step))
+
+    def with_nested(self, df: DataFrame, ring_sid: str = "ring_sid", out: str = "sid") -> DataFrame:
+        """df with each cell's NESTED number, from its number in RING order."""
+        n, cap = self.n, 2 * self.n * (self.n - 1)
+        number, k, r, ring, t = F.col(ring_sid), F.col("__k"), F.col("__r"), F.col("__ring"), F.col("__t")
+        exact = F.when(r * 2 * (r - 1) > k, r - 1).when(r * 2 * (r + 1) <= k, r + 1).otherwise(r)  # the root is rounded
+        north, south = number < cap, _L(12 * n * n - 1) - number < cap
+        steps = [
+            {"k": F.when(south, _L(12 * n * n - 1) - number).otherwise(number)},
+            {"r": F.floor((F.sqrt(k.cast("double") * 2 + 1) + 1) / 2)},
+            {"r": exact},
+            {"ring": F.when(north, r).when(south, _L(4 * n) - r).otherwise(F.floor((number - cap) / (4 * n)) + n)},
+            {"t": F.pmod((number - self._ring_start(ring) + 1 - self._ring_shift(ring)) * 4 / self._ring_size(ring), F.lit(4.0)), "z": self._ring_z(ring)},
+            dict(zip("uv", self._diagonals(F.col("__z"), t, F.least(ring, _L(4 * n) - ring) / F.lit(float(n))), strict=True)),
+        ]
+        for step in steps:
+            df = df.withColumns({f"__{name}": e for name, e in step.items()})
+        return df.withColumn(out, settled(self._cell(F.col("__u"), F.col("__v")))).drop(*(f"__{name}" for step in steps for name in step))
+
+    def _ring_start(self, r: Column) -> Column:
+        """How many cells come before a ring."""
+        n = self.n
+        q = _L(4 * n) - r
+        return F.when(r < n, r * 2 * (r - 1)).when(r <= 3 * n, (r - n) * (4 * n) + 2 * n * (n - 1)).otherwise(_L(12 * n * n) - q * 2 * (q + 1))
+
     # --- covers
 
     def explode_over(self, df: DataFrame, ra: str, dec: str, theta: Column | float, out: str = "sid") -> DataFrame:

@@ -65,6 +65,27 @@ def test_centres_are_one_to_one(spark, level):
     assert (n, distinct, low, high) == (12 * 4**level, 12 * 4**level, 0, 12 * 4**level - 1)
 
 
+@pytest.mark.parametrize("level", [0, 1, 2, 4])
+def test_ring_order(spark, level):
+    """The two orders are one-to-one, and ring numbers run ring by ring in the order of ra."""
+    h = HealpixCells(level)
+    cells = h.with_ring(h.with_nested(spark.range(12 * 4**level), "id", "nested"), "nested", "back")
+    assert cells.where("back <> id").count() == 0 and cells.select("nested").distinct().count() == 12 * 4**level
+    rings = spark.range(1, 4 * h.n).select(F.col("id").alias("r"))
+    places = rings.withColumn("j", F.explode(F.sequence(F.lit(1).cast("bigint"), h._ring_size(F.col("r")))))
+    ra, dec = h.centre(F.col("r"), F.col("j"))
+    rows = places.select("r", "j", h.cell_of(ra, dec).alias("nested")).orderBy("r", "j").collect()
+    got = {r.nested: r.id for r in cells.collect()}
+    assert [got[r.nested] for r in rows] == list(range(12 * 4**level))
+
+
+def test_ring_order_at_deep_levels(spark):
+    for level in (13, 24):
+        h = HealpixCells(level)
+        n = spark.range(2000).select(F.pmod(F.xxhash64("id"), F.lit(12 * 4**level)).alias("id"))
+        assert h.with_ring(h.with_nested(n, "id"), "sid", "back").where("back <> id").count() == 0
+
+
 def test_worked_picture(spark):
     """One disc inside a cell, one at a corner that touches four."""
     h = HealpixCells(2)
