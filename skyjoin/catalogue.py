@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from .queries import methods, surround
+from .queries import flows, methods, surround
 from .ship import shipped
 
-QUERIES = {name: shipped(query) for name, query in (methods.QUERIES | surround.QUERIES).items()}
-ORACLES = {**methods.ORACLES, **surround.ORACLES}
+QUERIES = {name: shipped(query) for name, query in (methods.QUERIES | surround.QUERIES | flows.QUERIES).items()}
+ORACLES = {**methods.ORACLES, **surround.ORACLES, **flows.ORACLES}

@@ -138,7 +138,7 @@ class HealpixCells(Cells):
             df = df.withColumns({f"__{k}": e for k, e in step.items()})
         # places in a ring: in a cap counted from its quarter's start, in the belt from ra 0
         in_cap = F.shiftright(c * 2 * m + (u + v + 1 - 2 * n - c * 2 * n) + m + 1, 1)
-        in_belt = F.pmod(F.shiftright(u + v + 1 - n + F.pmod(ring - n + 1, _L(2)), 1) - 1, _L(4 * n)) + 1
+        in_belt = F.pmod(F.shiftright(u + v + 3 - n - F.pmod(ring - n + 1, _L(2)), 1) - 1, _L(4 * n)) + 1
         df = df.withColumn(out, settled(F.col("__start") + F.when(m < n, in_cap).otherwise(in_belt) - 1))
         return df.drop("__start", *(f"__{k}" for step in steps for k in step))
 
@@ -153,7 +153,7 @@ class HealpixCells(Cells):
             {"r": F.floor((F.sqrt(k.cast("double") * 2 + 1) + 1) / 2)},
             {"r": exact},
             {"ring": F.when(north, r).when(south, _L(4 * n) - r).otherwise(F.floor((number - cap) / (4 * n)) + n)},
-            {"t": F.pmod((number - self._ring_start(ring) + 1 - self._ring_shift(ring)) * 4 / self._ring_size(ring), F.lit(4.0)), "z": self._ring_z(ring)},
+            {"t": (number - self._ring_start(ring) + F.when(self._ring_shift(ring) == 0.5, 0.5).otherwise(0.0)) * 4 / self._ring_size(ring), "z": self._ring_z(ring)},
             dict(zip("uv", self._diagonals(F.col("__z"), t, F.least(ring, _L(4 * n) - ring) / F.lit(float(n))), strict=True)),
         ]
         for step in steps:

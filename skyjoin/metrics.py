@@ -85,22 +85,32 @@ def speedup(slow: float, fast: float) -> float:
 
 
 def phase_breakdown(ref: DataFrame, sam: DataFrame, theta: float, scheme: Cells, bins: int = 8) -> dict[str, float]:
-    """Seconds of each phase, each forced by itself: reading, indexing, decomposition, and the whole match."""
+    """Seconds of each phase, each forced by itself with what comes before it and less that: reading, indexing (copies and
+    cells), decomposition, redistribution of either side, local sort, and the join with its distance test."""
     from .operators.match import MatchConfig, match_pairs, points
     from .operators.replicate import assign_cell
     from .plans.workload import cell_histogram, decompose_greedy
 
     r, s = points(ref, "ref"), points(sam, "sam")
     copies, single = replicate(r, theta, scheme, "ref_ra", "ref_dec"), assign_cell(s, scheme, "sam_ra", "sam_dec")
-    out = {"read": run(r) + run(s)}
-    out["index"] = max(0.0, run(copies) + run(single) - out["read"])
+    n = int(ref.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = copies.repartition(n, "sid"), single.repartition(n, "sid")
+    more = lambda later, earlier: max(0.0, later - earlier)
+    read, indexed = [run(r), run(s)], [run(copies), run(single)]
+    moved, ordered = [run(x) for x in dealt], [run(x.sortWithinPartitions("sid")) for x in dealt]
     start = time.perf_counter()
     decompose_greedy(cell_histogram(copies, single, "inner"), bins, bits=20)
-    out["decompose"] = time.perf_counter() - start
-    whole = run(match_pairs(ref, sam, MatchConfig(theta, scheme, build_ref="first")))
-    out["redistribute_join"] = max(0.0, whole - out["read"] - out["index"])
-    out["match"] = whole
-    return out
+    decompose = time.perf_counter() - start
+    whole = run(match_pairs(ref, sam, MatchConfig(theta, scheme, "merge", "first")))
+    return {
+        "read": sum(read),
+        "index": more(sum(indexed), sum(read)),
+        "decompose": decompose,
+        "redistribute_ref": more(moved[0], indexed[0]),
+        "redistribute_sam": more(moved[1], indexed[1]),
+        "sort": more(sum(ordered), sum(moved)),
+        "join": more(whole, sum(ordered)),
+    }
 
 
 def iteration_breakdown(ref: DataFrame, sam: DataFrame, theta: float, scheme: Cells, passes: int = 4) -> list[float]:

@@ -147,7 +147,25 @@ def greedy_loads(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame(list(zip(range(BINS), plan.loads, plan.cells, strict=True)), "bin int, cost bigint, cells int")
 
 
-add("m_decompose_leftover", greedy_loads)
+# the same walk, then each leftover in turn to the least loaded bin, ties to the lowest
+add(
+    "m_decompose_leftover",
+    greedy_loads,
+    f"""WITH RECURSIVE {EO.removeprefix('WITH ')}, s AS (SELECT sid >> {STRIP} AS sid, sum(cost)::BIGINT AS cost FROM ({COSTS}) GROUP BY 1),
+c AS (SELECT row_number() OVER (ORDER BY sid) AS rn, cost, sum(cost) OVER () / {BINS}.0 AS mean FROM s),
+w AS (SELECT rn, cost, 0 AS bin, cost AS load FROM c WHERE rn = 1 UNION ALL
+ SELECT c.rn, c.cost, CASE WHEN w.load + c.cost <= c.mean THEN w.bin ELSE w.bin + 1 END, CASE WHEN w.load + c.cost <= c.mean THEN w.load + c.cost ELSE c.cost END
+ FROM w JOIN c ON c.rn = w.rn + 1 WHERE CASE WHEN w.load + c.cost <= c.mean THEN w.bin ELSE w.bin + 1 END < {BINS}),
+g AS (SELECT bin, sum(cost)::BIGINT AS load, count(*) AS cells FROM w GROUP BY bin),
+f AS (SELECT (SELECT max(rn) FROM w) AS rn, (SELECT list(coalesce(load, 0) ORDER BY b) FROM range({BINS}) AS x(b) LEFT JOIN g ON bin = b) AS loads,
+ (SELECT list(coalesce(cells, 0) ORDER BY b) FROM range({BINS}) AS x(b) LEFT JOIN g ON bin = b) AS cells),
+l AS (SELECT rn, loads, cells FROM f UNION ALL
+ SELECT c.rn, list_transform(l.loads, lambda v, i: v + CASE WHEN i = list_position(l.loads, list_min(l.loads)) THEN c.cost ELSE 0 END),
+ list_transform(l.cells, lambda v, i: v + CASE WHEN i = list_position(l.loads, list_min(l.loads)) THEN 1 ELSE 0 END)
+ FROM l JOIN c ON c.rn = l.rn + 1),
+z AS (SELECT * FROM l ORDER BY rn DESC LIMIT 1)
+SELECT b::INT AS bin, loads[b + 1]::BIGINT AS cost, cells[b + 1]::INT AS cells FROM z, range({BINS}) AS x(b)""",
+)
 PREFIX = f"SELECT sid, cost, CAST(least({BINS - 1}, floor((2 * sum(cost) OVER (ORDER BY sid) - cost) * {BINS} / (2.0::DOUBLE * sum(cost) OVER ()))) AS BIGINT) AS bin FROM ({COSTS})"
 add(
     "m_decompose_prefix",
@@ -249,20 +267,46 @@ def per_reference_sql(ref: str, sam: str, theta: float = THETA) -> str:
     return f"{sql.with_catalogs(ref, sam)} SELECT ref_id, count(*) AS matches, round(min(sep), 6) AS min_sep, round(max(sep), 6) AS max_sep FROM ({sql.pair_rows(ref, sam, theta)}) GROUP BY ref_id"
 
 
-#: Level 12 has about half the copies of level 13 at this threshold and few more candidates (README).
-FAST = MatchConfig(scheme=ZoneCells(0.0125))
+#: The published configuration: level 13 of the equal-area cells and a threshold of 0.0056 degrees; and a cheaper variant
+#: for comparison, zone cells about twice as wide.
+PUBLISHED, ZONED = MatchConfig(), MatchConfig(scheme=ZoneCells(0.0125))
+#: The nine workloads.
+CASES = {
+    "w1_self_small": "EE", "w2_self_mid": "OO", "w3_self_large": "LL", "w4_small_mid": "EO", "w5_mid_small": "OE",
+    "w6_small_large": "EL", "w7_large_small": "LE", "w8_mid_large": "OL", "w9_large_mid": "LO",
+}
+
 
+def _workload(name: str, ref: str, sam: str, config: MatchConfig = PUBLISHED) -> None:
+    """Pairs of two catalogs; of a catalog with itself, and of the truth with its observations, a row for each reference."""
+    make = lambda spark, d: match.match_pairs(catalog(spark, d, ref), catalog(spark, d, sam), config)
+    if ref == sam or ref == "P":
+        add(name, lambda spark, d: per_reference(make(spark, d)), per_reference_sql(ref, sam))
+    else:
+        add(name, lambda spark, d: rounded(make(spark, d)), sql.pairs(ref, sam))
 
-def _aggregated(name: str, ref: str, sam: str) -> None:
-    add(name, lambda spark, d: per_reference(match.match_pairs(catalog(spark, d, ref), catalog(spark, d, sam), FAST)), per_reference_sql(ref, sam))
+
+for _name, (_r, _s) in CASES.items():
+    _workload(_name, _r, _s)
+    _workload(f"{_name}_zones", _r, _s, ZONED)
+_workload("w10_truth", "P", "L")
+
+
+def counted(rows: list[tuple[DataFrame, dict]]) -> DataFrame:
+    """A row of labels and the number of pairs for each match."""
+    out = None
+    for pairs, labels in rows:
+        row = pairs.agg(*(F.lit(v).alias(k) for k, v in labels.items()), F.count("*").alias("pairs"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
-_aggregated("w1_self_small", "E", "E")
-_aggregated("w2_self_mid", "O", "O")
-_aggregated("w3_self_large", "L", "L")
-for _name, (_r, _s) in {"w4_small_mid": "EO", "w5_mid_small": "OE", "w6_small_large": "EL", "w7_large_small": "LE", "w8_mid_large": "OL", "w9_large_mid": "LO"}.items():
-    of_pairs(_name, _r, _s, lambda r, s: match.match_pairs(r, s, FAST))
-_aggregated("w10_truth", "P", "L")
+def counted_sql(cases: list[str], label: str, values: list, theta: float = THETA) -> str:
+    """The same number of pairs for each value of a label."""
+    names = dict.fromkeys(c for case in cases for c in case)
+    counts = " UNION ALL ".join(f"SELECT '{r}*{s}' AS w, count(*) AS n FROM ({sql.pair_rows(r, s, theta)})" for r, s in cases)
+    rows = ", ".join(f"('{v}')" for v in values)
+    return f"{sql.with_catalogs(*names)} SELECT w AS workload, o AS {label}, n AS pairs FROM ({counts}), (VALUES {rows}) AS v(o)"
 
 
 def volume_curve(spark: SparkSession, d: str) -> DataFrame:
@@ -271,7 +315,7 @@ def volume_curve(spark: SparkSession, d: str) -> DataFrame:
     out = None
     for i in (1, 2, 4, 8):
         part = l.where(F.col("obs_id") % 8 < i)
-        row = match.self_match(part, FAST).agg(F.lit(i).alias("eighths"), F.count("*").alias("pairs"))
+        row = match.self_match(part, PUBLISHED).agg(F.lit(i).alias("eighths"), F.count("*").alias("pairs"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -283,58 +327,89 @@ def _eighths(i: int) -> str:
 add("w11_volume_curve", volume_curve, f"{sql.with_catalogs('L')} " + " UNION ALL ".join(f"SELECT {i} AS eighths, count(*) AS pairs FROM ({sql.pair_rows(_eighths(i), _eighths(i))})" for i in (1, 2, 4, 8)))
 
 
+ORDERS_OF_WORK = {"one_pass": passes.one_pass, "sliced": passes.sliced, "overlapped": passes.overlapped}
+
+
 def options(spark: SparkSession, d: str) -> DataFrame:
-    """Pairs of each order of work on three pairs of catalogs; they must agree."""
-    out = None
-    for ref, sam in ("EO", "OE", "PO"):
-        r, s = catalog(spark, d, ref), catalog(spark, d, sam)
-        for name, make in (("one_pass", passes.one_pass), ("sliced", passes.sliced), ("overlapped", passes.overlapped)):
-            row = make(r, s, FAST).agg(F.lit(f"{ref}*{sam}").alias("workload"), F.lit(name).alias("option"), F.count("*").alias("pairs"))
-            out = row if out is None else out.unionByName(row)
-    return out
+    """Pairs of each order of work on all nine workloads; the orders must agree."""
+    sides = {c: catalog(spark, d, c) for c in "EOL"}
+    return counted([(make(sides[r], sides[s], PUBLISHED), {"workload": f"{r}*{s}", "option": name}) for r, s in CASES.values() for name, make in ORDERS_OF_WORK.items()])
 
 
-add("w12_options", options, f"{sql.with_catalogs('E', 'O', 'P')} SELECT w AS workload, o AS option, n AS pairs FROM (" + " UNION ALL ".join(f"SELECT '{r}*{s}' AS w, count(*) AS n FROM ({sql.pair_rows(r, s)})" for r, s in ("EO", "OE", "PO")) + "), (VALUES ('one_pass'), ('sliced'), ('overlapped')) AS v(o)")
+add("w12_options", options, counted_sql(list(CASES.values()), "option", list(ORDERS_OF_WORK)))
 
 
 def breakdown(spark: SparkSession, d: str) -> DataFrame:
-    """Seconds of each phase of E*O, and of each pass of the interval baseline, as rows (part, share)."""
-    e, o = catalog(spark, d, "E"), catalog(spark, d, "O")
-    phases = metrics.phase_breakdown(e, o, THETA, FAST.scheme)
-    turns = metrics.iteration_breakdown(e, o, THETA, FAST.scheme)
-    rows = [(k, v / phases["match"]) for k, v in phases.items()] + [(f"interval_pass_{i + 1}", t / sum(turns)) for i, t in enumerate(turns)]
-    return spark.createDataFrame([(k, float(v)) for k, v in rows], "part string, share double")
+    """Shares of the time, as rows (workload, part, share): each phase of a match, in all nine workloads, and each pass of
+    the interval baseline."""
+    rows = []
+    for ref, sam in CASES.values():
+        r, s = catalog(spark, d, ref), catalog(spark, d, sam)
+        phases = metrics.phase_breakdown(r, s, THETA, PUBLISHED.scheme)
+        rows += [(f"{ref}*{sam}", k, float(v / sum(phases.values()))) for k, v in phases.items()]
+        turns = metrics.iteration_breakdown(r, s, THETA, ZONES)
+        rows += [(f"{ref}*{sam}", f"interval_pass_{i + 1}", float(t / sum(turns))) for i, t in enumerate(turns)]
+    return spark.createDataFrame(rows, "workload string, part string, share double")
 
 
 add("w13_breakdown", breakdown)
 
 
 def orders(spark: SparkSession, d: str) -> DataFrame:
-    """Pairs of both orders of a pair of catalogs, with either side copied."""
-    out = None
-    for ref, sam in ("EO", "OE", "EP", "PE"):
-        for side in ("first", "second"):
-            row = match.match_pairs(catalog(spark, d, ref), catalog(spark, d, sam), FAST.but(build_ref=side)).agg(F.lit(f"{ref}*{sam}").alias("workload"), F.lit(side).alias("copied"), F.count("*").alias("pairs"))
-            out = row if out is None else out.unionByName(row)
-    return out
+    """Pairs of the workloads of two catalogs, in both orders, with either side copied."""
+    sides = {c: catalog(spark, d, c) for c in "EOL"}
+    two = [(r, s) for r, s in CASES.values() if r != s]
+    return counted([(match.match_pairs(sides[r], sides[s], PUBLISHED.but(build_ref=c)), {"workload": f"{r}*{s}", "copied": c}) for r, s in two for c in ("first", "second")])
 
 
-add("w14_order", orders, f"{sql.with_catalogs('E', 'O', 'P')} SELECT w AS workload, o AS copied, n AS pairs FROM (" + " UNION ALL ".join(f"SELECT '{r}*{s}' AS w, count(*) AS n FROM ({sql.pair_rows(r, s)})" for r, s in ("EO", "OE", "EP", "PE")) + "), (VALUES ('first'), ('second')) AS v(o)")
+add("w14_order", orders, counted_sql([x for x in CASES.values() if x[0] != x[1]], "copied", ["first", "second"]))
+LEVELS, THETAS = range(8, 15), (0.001, 0.0056, 0.02)
 
 
 def levels(spark: SparkSession, d: str) -> DataFrame:
-    out = None
-    for theta in (0.001, 0.0056, 0.02):
-        for level in (9, 11, 13):
-            row = match.match_pairs(catalog(spark, d, "P"), catalog(spark, d, "O"), MatchConfig(theta, HealpixCells(level))).agg(F.lit(theta).alias("theta"), F.lit(level).alias("level"), F.count("*").alias("pairs"))
-            out = row if out is None else out.unionByName(row)
-    return out
+    """Pairs at every cell level from 8 to 14 and three thresholds: the level changes the cost only."""
+    p, o = catalog(spark, d, "P"), catalog(spark, d, "O")
+    return counted([(match.match_pairs(p, o, MatchConfig(theta, HealpixCells(level))), {"theta": theta, "level": level}) for theta in THETAS for level in LEVELS])
 
 
-add("w15_level_theta", levels, f"{sql.with_catalogs('P', 'O')} SELECT t AS theta, l AS level, n AS pairs FROM (" + " UNION ALL ".join(f"SELECT {t}::DOUBLE AS t, count(*) AS n FROM ({sql.pair_rows('P', 'O', t)})" for t in (0.001, 0.0056, 0.02)) + "), (VALUES (9), (11), (13)) AS v(l)")
+_at = " UNION ALL ".join(f"SELECT {t}::DOUBLE AS t, count(*) AS n FROM ({sql.pair_rows('P', 'O', t)})" for t in THETAS)
+add("w15_level_theta", levels, f"{sql.with_catalogs('P', 'O')} SELECT t AS theta, l AS level, n AS pairs FROM ({_at}), (VALUES {', '.join(f'({x})' for x in LEVELS)}) AS v(l)")
 add(
     "w16_skew",
     lambda spark, d: metrics.hot_cells(workload.cell_histogram(*sides(spark, d, "H", "H"), "inner"), 20),
     f"{sql.with_catalogs('H')} SELECT sid, n_ref * n_sam AS cost FROM ({hist_sql('H', 'H')}) WHERE n_ref * n_sam > 0 ORDER BY cost DESC, sid LIMIT 20",
 )
+
+
+def skewed(spark: SparkSession, d: str) -> DataFrame:
+    """The hot-spot catalog with itself, hot cells cut in parts: matches of each true object's observations."""
+    h = catalog(spark, d, "H")
+    pairs = match.self_match(h, PUBLISHED.but(hot=20_000))
+    own = h.select(F.col("obs_id").alias("ref_id"), "obj_id").dropDuplicates(["ref_id"])
+    counts = pairs.groupBy("ref_id").agg(F.count("*").alias("n")).join(own, "ref_id")
+    return counts.groupBy("obj_id").agg(F.sum("n").alias("pairs"), F.max("n").alias("most"))
+
+
+_skew = f"SELECT ref_id, any_value(ref_obj) AS obj_id, count(*) AS n FROM ({sql.pair_rows('H', 'H')}) GROUP BY ref_id"
+add("w16_skew_match", skewed, f"{sql.with_catalogs('H')} SELECT obj_id, sum(n)::BIGINT AS pairs, max(n) AS most FROM ({_skew}) GROUP BY obj_id")
+
+
+def cell_union(spark: SparkSession, d: str) -> DataFrame:
+    """Pairs found in each cell; together they are the whole result, and a pair is found in its sample point's cell."""
+    r, s = sides(spark, d)
+    return r.join(s, "sid").where(match.close(THETA)).groupBy("sid").agg(F.count("*").alias("pairs"))
+
+
+add("m_union_cells", cell_union, f"{EO} SELECT s.sid, count(*) AS pairs FROM ({sql.pair_rows('E', 'O')}) p JOIN ({sql.zone_cells('FROM O')}) s ON s.obs_id = p.sam_id GROUP BY s.sid")
+
+
+def ring_order(spark: SparkSession, d: str) -> DataFrame:
+    """Points by their cells' numbers in RING order, from NESTED numbers and back."""
+    h = HealpixCells(3)
+    rows = h.with_ring(h.assign(catalog(spark, d, "E").select("obs_id", "ra", "dec"), "ra", "dec"))
+    return h.with_nested(rows, "ring_sid", "again").select("obs_id", "ring_sid", (F.col("sid") == F.col("again")).alias("same"))
+
+
+_rings = f"SELECT sid, row_number() OVER (ORDER BY round(dec, 9) DESC, ra) - 1 AS ring_sid FROM ({sql.healpix_centres(3)})"
+add("m_ring_order", ring_order, f"{sql.with_catalogs('E')} SELECT obs_id, ring_sid, true AS same FROM ({sql.healpix_cells('FROM E', 3)}) JOIN ({_rings}) USING (sid)")
 add("w17_vectors", lambda spark, d: rounded(match.match_pairs(catalog(spark, d, "V"), catalog(spark, d, "V"), MatchConfig(2.0, HealpixCells(5)))), sql.pairs("V", "V", 2.0))

@@ -15,7 +15,7 @@ from ..operators import match
 from ..plans import workload
 from ..sources import files
 from . import sql
-from .methods import BINS, COSTS, EO, FAST, ZONES, hist, hist_sql, rounded
+from .methods import BINS, COSTS, EO, PUBLISHED, ZONES, hist, hist_sql, rounded
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -34,7 +34,7 @@ def add(name: str, oracle: str | None = None) -> Callable[[Query], Query]:
 
 E, O, L = (lambda spark, d, n=n: catalog(spark, d, n) for n in "EOL")  # noqa: E741
 EP = lambda spark, d: catalog(spark, d, "E", payload=True)
-pairs_of = lambda spark, d: match.match_pairs(E(spark, d), O(spark, d), FAST)
+pairs_of = lambda spark, d: match.match_pairs(E(spark, d), O(spark, d), PUBLISHED)
 PAIRS = f"{EO}, p AS ({sql.pair_rows('E', 'O')})"
 WE, WO, WEP = sql.with_catalogs("E"), sql.with_catalogs("O"), sql.with_catalogs("E", payload=True)
 c = F.col
@@ -42,9 +42,9 @@ c = F.col
 # --- scans and cuts
 
 
-@add("q_scan_parquet", "SELECT event_id AS obs_id, value AS v FROM events WHERE event_type = 'click' AND event_id < 5000")
+@add("q_scan_parquet", "SELECT event_id AS obs_id, value AS v FROM events WHERE event_type = 'click' AND value >= 50")
 def scan_parquet(spark, d):
-    return files.read_catalog(spark, f"{d}/events.parquet", columns=["event_id", "value", "event_type"]).where("event_type = 'click' and event_id < 5000").select(c("event_id").alias("obs_id"), c("value").alias("v"))
+    return files.read_catalog(spark, f"{d}/events.parquet", columns=["event_id", "value", "event_type"]).where("event_type = 'click' and value >= 50").select(c("event_id").alias("obs_id"), c("value").alias("v"))
 
 
 @add("q_region_cut", f"{WO} SELECT obs_id, ra, dec FROM O WHERE dec BETWEEN -20 AND 35.5 AND (ra >= 350 OR ra <= 20)")
@@ -129,7 +129,7 @@ _OUTER = f"{PAIRS} SELECT ref_id, sam_id, round(sep, 6) AS sep_deg FROM p"
 
 
 def _form(how: str, oracle: str) -> None:
-    add(f"q_match_{how}", oracle)(lambda spark, d: rounded(match.cross_match(E(spark, d), O(spark, d), FAST, how)))
+    add(f"q_match_{how}", oracle)(lambda spark, d: rounded(match.cross_match(E(spark, d), O(spark, d), PUBLISHED, how)))
 
 
 _form("inner", _OUTER)
@@ -140,12 +140,12 @@ _form("full", f"{_OUTER} UNION ALL {_LONE['ref']} UNION ALL {_LONE['sam']}")
 
 @add("q_match_semi", f"{PAIRS} SELECT obs_id, obj_id FROM O WHERE obs_id IN (SELECT sam_id FROM p)")
 def match_semi(spark, d):
-    return match.cross_match(O(spark, d), E(spark, d), FAST, "semi").select("obs_id", "obj_id")
+    return match.cross_match(O(spark, d), E(spark, d), PUBLISHED, "semi").select("obs_id", "obj_id")
 
 
 @add("q_match_anti", f"{PAIRS} SELECT obs_id, obj_id FROM O WHERE obs_id NOT IN (SELECT sam_id FROM p)")
 def match_anti(spark, d):
-    return match.cross_match(O(spark, d), E(spark, d), FAST, "anti").select("obs_id", "obj_id")
+    return match.cross_match(O(spark, d), E(spark, d), PUBLISHED, "anti").select("obs_id", "obj_id")
 
 
 _RANKED = f"{PAIRS}, k AS (SELECT *, row_number() OVER (PARTITION BY ref_id ORDER BY sep, sam_id) AS rank, row_number() OVER (PARTITION BY sam_id ORDER BY sep, ref_id) AS back FROM p)"
@@ -173,20 +173,20 @@ def unique_pairs(spark, d):
 
 @add("q_threeway", f"{sql.with_catalogs('E', 'O', 'P')}, x AS ({sql.pair_rows('P', 'E')}), y AS ({sql.pair_rows('P', 'O')}) SELECT x.ref_id AS pivot_id, x.sam_id AS e_id, y.sam_id AS o_id FROM x JOIN y USING (ref_id)")
 def threeway(spark, d):
-    return match.cross_match_many(catalog(spark, d, "P"), {"e": E(spark, d), "o": O(spark, d)}, FAST)
+    return match.cross_match_many(catalog(spark, d, "P"), {"e": E(spark, d), "o": O(spark, d)}, PUBLISHED)
 
 
 @add("q_match_time", f"{WEP} SELECT a.obs_id AS ref_id, b.obs_id AS sam_id, round({sql.sep()}, 6) AS sep_deg FROM E a JOIN E b ON b.dec BETWEEN a.dec - 0.006 AND a.dec + 0.006 WHERE {sql.sep()} <= {THETA} AND a.obs_id < b.obs_id AND abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 3600000000")
 def match_time(spark, d):
     e = EP(spark, d)
-    return rounded(match.match_pairs(e, e, FAST.but(build_ref="first"), time_tol=3600.0).where("ref_id < sam_id"))
+    return rounded(match.match_pairs(e, e, PUBLISHED.but(build_ref="first"), time_tol=3600.0).where("ref_id < sam_id"))
 
 
 @add("q_match_asof", f"{WEP}, p AS (SELECT a.obs_id AS ref_id, b.obs_id AS sam_id, b.ts FROM E a JOIN E b ON b.dec BETWEEN a.dec - 0.006 AND a.dec + 0.006 WHERE {sql.sep()} <= {THETA} AND b.ts < a.ts) SELECT ref_id, sam_id FROM (SELECT *, row_number() OVER (PARTITION BY ref_id ORDER BY ts DESC, sam_id DESC) AS k FROM p) WHERE k = 1")
 def match_asof(spark, d):
     """The latest earlier observation within theta."""
     e = EP(spark, d)
-    p = match.match_pairs(e, e, FAST.but(build_ref="first"))
+    p = match.match_pairs(e, e, PUBLISHED.but(build_ref="first"))
     ts = lambda side: e.select(c("obs_id").alias(f"{side}_id"), c("ts").alias(f"{side}_ts"))
     p = p.join(ts("ref"), "ref_id").join(ts("sam"), "sam_id").where("sam_ts < ref_ts")
     return p.groupBy("ref_id").agg(F.max(F.struct("sam_ts", "sam_id")).alias("best")).select("ref_id", "best.sam_id")
@@ -194,7 +194,7 @@ def match_asof(spark, d):
 
 @add("q_match_varradius", f"{EO} SELECT a.obs_id AS ref_id, b.obs_id AS sam_id, round({sql.sep()}, 6) AS sep_deg FROM E a JOIN O b ON b.dec BETWEEN a.dec - 0.007 AND a.dec + 0.007 WHERE {sql.sep()} <= 0.001::DOUBLE * (1 + a.obs_id % 6)")
 def match_varradius(spark, d):
-    return rounded(match.match_pairs(E(spark, d).withColumn("radius", F.lit(0.001) * (c("obs_id") % 6 + 1)), O(spark, d), FAST, radius="radius"))
+    return rounded(match.match_pairs(E(spark, d).withColumn("radius", F.lit(0.001) * (c("obs_id") % 6 + 1)), O(spark, d), PUBLISHED, radius="radius"))
 
 
 @add("q_lateral", f"{WE} SELECT obs_id, sid FROM ({sql.zone_copies('FROM E')})")
@@ -207,7 +207,7 @@ def lateral(spark, d):
 
 @add("q_enrich", f"{sql.with_catalogs('E', 'C')} SELECT a.obs_id AS ref_id, b.obs_id AS sam_id, n_name AS nation, r_name AS region FROM C b JOIN E a ON b.dec BETWEEN a.dec - 0.006 AND a.dec + 0.006 JOIN customer ON c_custkey = b.obs_id JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey WHERE {sql.sep()} <= {THETA}")
 def enrich(spark, d):
-    p = match.match_pairs(E(spark, d), catalog(spark, d, "C"), FAST)
+    p = match.match_pairs(E(spark, d), catalog(spark, d, "C"), PUBLISHED)
     t = lambda n: spark.read.parquet(f"{d}/{n}.parquet")
     who = t("customer").select(c("c_custkey").alias("obs_id"), "c_nationkey")
     out = match.enrich(p, who, "sam").join(F.broadcast(t("nation")), c("c_nationkey") == c("n_nationkey")).join(F.broadcast(t("region")), c("n_regionkey") == c("r_regionkey"))
@@ -218,7 +218,7 @@ def enrich(spark, d):
 def common_sky(spark, d):
     """The match of an all-sky with a partial-sky catalog, both first cut to the sky that they share."""
     r, s = match.common_sky(E(spark, d), L(spark, d))
-    return rounded(match.match_pairs(r, s, FAST))
+    return rounded(match.match_pairs(r, s, PUBLISHED))
 
 
 # --- aggregates
@@ -282,11 +282,18 @@ def sep_quantile_sketch(spark, d):
     return pairs_of(spark, d).agg(F.round(F.percentile_approx("sep_deg", 0.5, 10_000), 4).alias("median"))
 
 
-@add("q_centroid", f"{WO} SELECT obj_id, round((degrees(atan2(avg(sin(radians(ra)) * cos(radians(dec))), avg(cos(radians(ra)) * cos(radians(dec))))) + 360) % 360, 5) AS ra, round(degrees(asin(avg(sin(radians(dec))) / sqrt(pow(avg(sin(radians(ra)) * cos(radians(dec))), 2) + pow(avg(cos(radians(ra)) * cos(radians(dec))), 2) + pow(avg(sin(radians(dec))), 2)))), 5) AS dec FROM O WHERE obj_id > 0 GROUP BY obj_id")
+_X, _Y, _Z = "avg(cos(radians(ra)) * cos(radians(dec)))", "avg(sin(radians(ra)) * cos(radians(dec)))", "avg(sin(radians(dec)))"
+
+
+@add(
+    "q_centroid",
+    f"{WO} SELECT obj_id, round(degrees(atan2({_Y}, {_X})) + 360, 5) % 360 AS ra, round(degrees(asin({_Z} / sqrt(pow({_Y}, 2) + pow({_X}, 2) + pow({_Z}, 2)))), 5) AS dec FROM O GROUP BY obj_id",
+)
 def centroid(spark, d):
-    """Mean direction of each object's observations, without object 0, which the SQL twin leaves out."""
-    g = geometry.mean_direction(O(spark, d).where("obj_id > 0"), "obj_id")
-    return g.select("obj_id", F.round("ra", 5).alias("ra"), F.round("dec", 5).alias("dec"))
+    """Mean direction of each object's observations; object 0 lies on both sides of right ascension 0, so the angle is
+    rounded before it is wrapped."""
+    g = geometry.mean_direction(O(spark, d), "obj_id")
+    return g.select("obj_id", (F.round(F.when(c("ra") > 180, c("ra")).otherwise(c("ra") + 360), 5) % 360).alias("ra"), F.round("dec", 5).alias("dec"))
 
 
 @add("q_sep_hist", f"{PAIRS} SELECT CAST(floor(sep / 0.0007) AS BIGINT) AS bin, count(*) AS n FROM p GROUP BY 1")
@@ -427,7 +434,7 @@ def union_slices(spark, d):
 
     out = None
     for part in slices(E(spark, d), 3):
-        p = match.match_pairs(part, O(spark, d), FAST.but(build_ref="first"))
+        p = match.match_pairs(part, O(spark, d), PUBLISHED.but(build_ref="first"))
         out = p if out is None else out.unionByName(p)
     return rounded(out)
 

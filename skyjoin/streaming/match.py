@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -47,13 +48,15 @@ def new_sources(stream: DataFrame, ttl_ms: int = 7 * 86_400_000, scheme: Cells =
         if state.hasTimedOut:
             state.remove()
             return
-        last = state.get[0] if state.exists else None
         rows = pd.concat(list(frames)).sort_values(["ts", "obs_id"])
-        for r in rows.itertuples():
-            at = int(r.ts.value // 1_000_000)
-            if last is None or at - last > ttl_ms:
-                yield pd.DataFrame({"obj_id": [r.obj_id], "obs_id": [r.obs_id], "ts": [r.ts]})
-            last = at if last is None else max(last, at)
+        at = rows["ts"].astype("int64").to_numpy() // (1_000_000 if rows["ts"].dtype == "datetime64[ns]" else 1_000)
+        known = state.exists
+        before = np.maximum.accumulate(np.concatenate(([state.get[0] if known else at[0]], at[:-1])))
+        fresh = at - before > ttl_ms
+        fresh[0] |= not known
+        last = int(max(before[-1], at[-1]))
+        if fresh.any():
+            yield rows.loc[fresh, ["obj_id", "obs_id", "ts"]]
         state.update((last,))
         state.setTimeoutTimestamp(last + ttl_ms)
 

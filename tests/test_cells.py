@@ -74,7 +74,7 @@ def test_ring_order(spark, level):
     rings = spark.range(1, 4 * h.n).select(F.col("id").alias("r"))
     places = rings.withColumn("j", F.explode(F.sequence(F.lit(1).cast("bigint"), h._ring_size(F.col("r")))))
     ra, dec = h.centre(F.col("r"), F.col("j"))
-    rows = places.select("r", "j", h.cell_of(ra, dec).alias("nested")).orderBy("r", "j").collect()
+    rows = places.select("r", (ra % 360).alias("ra"), h.cell_of(ra, dec).alias("nested")).orderBy("r", "ra").collect()
     got = {r.nested: r.id for r in cells.collect()}
     assert [got[r.nested] for r in rows] == list(range(12 * 4**level))
 
