@@ -25,10 +25,15 @@ def _spread_byte(b: int) -> int:
     return sum((b >> i & 1) << (2 * i) for i in range(8))
 
 
+def _table(values: list[int]) -> Column:
+    """A constant array, made in one call instead of one for each entry."""
+    return F.expr(f"array({', '.join(f'{v}L' for v in values)})")
+
+
 def spread(x: Column, bits: int = 31) -> Column:
     """Puts the bits of a number below 2^bits at the even places, a byte at a time by a table of 256 entries; so the
     number's expression appears once a byte, and generated code stays small."""
-    table = F.lit([_spread_byte(b) for b in range(256)]).cast("array<bigint>")
+    table = _table([_spread_byte(b) for b in range(256)])
     parts = [F.shiftleft(table[F.shiftright(x, 8 * i).bitwiseAND(_L(255)).cast("int")], 16 * i) for i in range(max(1, -(-bits // 8)))]
     out = parts[0]
     for p in parts[1:]:
@@ -38,7 +43,7 @@ def spread(x: Column, bits: int = 31) -> Column:
 
 def gather(x: Column, bits: int = 31) -> Column:
     """Undoes spread for a number of so many bits at the even places; bits at odd places are dropped."""
-    table = F.lit([sum((b >> (2 * i) & 1) << i for i in range(4)) for b in range(256)]).cast("array<bigint>")
+    table = _table([sum((b >> (2 * i) & 1) << i for i in range(4)) for b in range(256)])
     parts = [F.shiftleft(table[F.shiftright(x, 8 * i).bitwiseAND(_L(255)).cast("int")], 4 * i) for i in range(max(1, -(-bits // 4)))]
     out = parts[0]
     for p in parts[1:]:
@@ -114,7 +119,7 @@ class HealpixCells(Cells):
         return self._cell(*self._diagonals(F.sin(F.radians(dec)), ra / 90, self._edge(dec)))
 
     def assign(self, df: DataFrame, ra: str, dec: str, out: str = "sid") -> DataFrame:
-        """cell_of in steps, each value computed once."""
+        """cell_of in steps, each value computed once; see settled() before filtering on the cell."""
         df = df.withColumns({"__z": F.sin(F.radians(dec)), "__t": F.col(ra) / 90, "__m": self._edge(F.col(dec))})
         u, v = self._diagonals(*map(F.col, ("__z", "__t", "__m")))
         return df.withColumns({"__u": u, "__v": v}).withColumn(out, self._cell(F.col("__u"), F.col("__v"))).drop("__z", "__t", "__m", "__u", "__v")

@@ -74,9 +74,16 @@ def run(df: DataFrame) -> float:
     return time.perf_counter() - start
 
 
+def timed(make: Callable[[], DataFrame]) -> float:
+    """Seconds to make a DataFrame, with the jobs that making it starts, and to compute all of it."""
+    start = time.perf_counter()
+    run(make())
+    return time.perf_counter() - start
+
+
 def best_of(make: Callable[[], DataFrame], times: int = 5) -> dict:
     """The best time of several runs and the spread from best to worst, relative to the best."""
-    took = [run(make()) for _ in range(times)]
+    took = [timed(make) for _ in range(times)]
     return {"best": min(took), "spread": (max(took) - min(took)) / min(took), "all": took}
 
 
@@ -118,7 +125,7 @@ def iteration_breakdown(ref: DataFrame, sam: DataFrame, theta: float, scheme: Ce
     from .operators.baselines import baseline_interval
 
     parts = [ref.where(F.pmod(F.xxhash64("obs_id"), F.lit(passes)) == i) for i in range(passes)]
-    return [run(baseline_interval(p, sam, theta, scheme, passes=1)) for p in parts]
+    return [timed(lambda p=p: baseline_interval(p, sam, theta, scheme, passes=1)) for p in parts]
 
 
 def volume_curve(catalog: DataFrame, match: Callable[[DataFrame], DataFrame], steps: int = 4) -> list[tuple[int, float]]:

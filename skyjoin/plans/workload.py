@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from ..cells.healpix import settled
 from ..scratch import cut
 
 #: Cells of a histogram that may come to the driver; coarsen before, or use decompose_prefix.
@@ -19,7 +20,7 @@ MOST_CELLS = 1_000_000
 
 def cell_histogram(copies: DataFrame, single: DataFrame, how: str = "full") -> DataFrame:
     """(sid, n_ref, n_sam) of occupied cells; how `inner` leaves out cells that only one side occupies."""
-    count = lambda df, name: df.groupBy("sid").agg(F.count("*").alias(name))
+    count = lambda df, name: df.withColumn("sid", settled(F.col("sid"))).groupBy("sid").agg(F.count("*").alias(name))
     both = count(copies, "n_ref").join(count(single, "n_sam"), "sid", how)
     return both.select("sid", F.coalesce("n_ref", F.lit(0).cast("bigint")).alias("n_ref"), F.coalesce("n_sam", F.lit(0).cast("bigint")).alias("n_sam"))
 
