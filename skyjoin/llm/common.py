@@ -13,12 +13,12 @@ from pyspark.sql.pandas.types import to_arrow_schema
 
 from ..scratch import cut, scratch, shared_dir
 
-__all__ = ["BROADCAST_ROWS", "cut", "join_ids", "joined_digest", "map_texts", "scratch", "sha256_hex", "shared_dir", "sliced", "small_enough", "text_of"]
+__all__ = ["BROADCAST_ROWS", "cut", "join_ids", "joined_digest", "map_texts", "scratch", "sha256_hex", "shared_dir", "sliced", "small_enough", "text_of", "unused", "use"]
 
 #: Rows of an id table that may be broadcast (at most 64 bytes a row); larger ones are joined by sort-merge.
 BROADCAST_ROWS = 300_000
-#: Rows whose texts and results are Python objects at one time.
-ROWS = 1_000
+#: Rows, and about how many bytes of Arrow data, whose texts and results are Python objects at one time.
+ROWS, BYTES = 1_000, 16 << 20
 
 
 def text_of(text: str) -> Column:
@@ -55,11 +55,43 @@ def map_texts(
     return src.mapInArrow(run, schema)
 
 
-def sliced(batches: Iterator[pa.RecordBatch], rows: int = ROWS) -> Iterator[pa.RecordBatch]:
-    """Arrow batches in pieces of so many rows, so that few rows are Python objects at one time."""
+def sliced(batches: Iterator[pa.RecordBatch], rows: int = ROWS, most: int = BYTES) -> Iterator[pa.RecordBatch]:
+    """Arrow batches in pieces of so many rows, halved while they have more than `most` bytes, so that few texts are
+    Python objects at one time; a text longer than that is a piece of its own."""
     for b in batches:
-        for lo in range(0, b.num_rows, rows):
-            yield b.slice(lo, rows)
+        lo = 0
+        while lo < b.num_rows:
+            n = min(rows, b.num_rows - lo)
+            while n > 1 and b.slice(lo, n).nbytes > most:
+                n //= 2
+            yield b.slice(lo, n)
+            lo += n
+
+
+#: What worker processes keep from one task to the next, by operator.
+_kept: dict[str, dict] = {}
+
+
+def use(owner: str) -> dict:
+    """A dict that lives as long as the worker, for the tables and caches of one operator; those of others are given up,
+    so that the stages of a pipeline do not add up. To be called by name from module-level code: functions that tasks
+    define are sent by value, with globals of their own."""
+    if owner not in _kept:
+        _kept.clear()
+        _kept[owner] = {}
+    return _kept[owner]
+
+
+def unused(df: DataFrame, *names: str) -> dict[str, str]:
+    """Names for helper columns that no column of df has, whatever their case."""
+    taken = {c.lower() for c in df.columns}
+    out = {}
+    for name in names:
+        free = f"__{name}"
+        while free.lower() in taken:
+            free += "_"
+        out[name] = free
+    return out
 
 
 def small_enough(ids: DataFrame, rows: int = BROADCAST_ROWS) -> bool:

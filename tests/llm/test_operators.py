@@ -259,18 +259,49 @@ def test_exact_dedup_edges(spark, edges):
 
 def test_exact_dedup_index_is_kept(spark):
     index = exact_dedup.DigestIndex(spark, buckets=3)
-    first = spark.createDataFrame([(1, "a"), (2, "b")], "doc_id bigint, text string")
-    then = spark.createDataFrame([(3, "b"), (4, "c"), (5, "c")], "doc_id bigint, text string")
+    schema = "doc_id bigint, text string"
+    first = spark.createDataFrame([(1, "a"), (2, "a"), (3, "b")], schema)
+    then = spark.createDataFrame([(9, "a"), (8, "a"), (4, "c"), (5, "c")], schema)
     exact_dedup.dedup(first, index=index).collect()
-    assert {(r.doc_id, r.keep_id, r.kept) for r in exact_dedup.dedup(then, index=index).collect()} == {(3, 2, False), (4, 5, False), (5, 5, True)}
+    found = {(r.doc_id, r.keep_id, r.group_size, r.kept) for r in exact_dedup.dedup(then, index=index).collect()}
+    assert found == {(9, 9, 4, True), (8, 9, 4, False), (4, 5, 2, False), (5, 5, 2, True)}  # as over all batches at once
+    assert {(r.keep_id, r.n, r.fresh) for r in index.table().collect()} == {(2, 2, True), (3, 1, True), (9, 2, False), (5, 2, True)}
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
     plan = index.fresh(exact_dedup.groups(then))._jdf.queryExecution().executedPlan().toString()
-    assert "SortMergeJoin" in plan and plan.count("Exchange") == 1  # the index is not shuffled
+    spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    assert "SortMergeJoin" in plan and "LeftAnti" in plan and "Exchange" not in plan.split("\n   +- ")[1]  # the index's side
+    sums = index.groups()._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in sums
+    before = {(bytes(r.digest), r.keep_id, r.group_size) for r in index.groups().collect()}
     index.compact()
-    assert index.table().count() == 3
-    name, path = index.name, index.path
-    spark.sql(f"DROP TABLE {name}")
-    again = exact_dedup.DigestIndex(spark, name, path, 3).attach()
-    assert again.table().count() == 3
+    assert index.table().count() == 3 and {(bytes(r.digest), r.keep_id, r.group_size) for r in index.groups().collect()} == before
+    more = spark.createDataFrame([(20, "b"), (21, "d")], schema)
+    assert {r.doc_id for r in exact_dedup.keep(more, index=index).collect()} == {21}  # texts that the index knows go
+    spark.sql(f"DROP TABLE {index.name}")
+
+
+def test_exact_dedup_index_is_found_again_with_its_buckets(spark):
+    df = spark.createDataFrame([(i, f"text {i}") for i in range(200)], "doc_id int, text string")
+    index = exact_dedup.DigestIndex(spark, buckets=8)
+    index.append(df)
+    spark.sql(f"DROP TABLE {index.name}")
+    again = exact_dedup.DigestIndex(spark, "digest_index_again", index.path).attach()  # the session would have 4 buckets
+    assert again.buckets == 8 and again.table().schema["keep_id"].dataType.simpleString() == "int"
+    assert again.fresh(exact_dedup.groups(df)).count() == 0
+    again.compact()
+    spark.sql("DROP TABLE digest_index_again")
+    third = exact_dedup.DigestIndex(spark, "digest_index_third", index.path).attach()
+    assert third.groups().count() == 200 and third.fresh(exact_dedup.groups(df)).count() == 0
+    spark.sql("DROP TABLE digest_index_third")
+    with pytest.raises(ValueError, match="8 buckets"):
+        exact_dedup.DigestIndex(spark, "digest_index_wrong", index.path, 4).attach()
+    with pytest.raises(ValueError, match="no index"):
+        exact_dedup.DigestIndex(spark, "digest_index_none", index.path + "-none").attach()
+
+
+def test_exact_dedup_any_column_names(spark):
+    df = spark.createDataFrame([(1, "a", 1, 2, 3, 4), (2, "a", 1, 2, 3, 4), (3, "b", 1, 2, 3, 4)], "doc_id int, text string, __id int, __K int, __d int, `__sha` int")
+    assert sorted(r.doc_id for r in exact_dedup.keep(df).collect()) == [2, 3]
 
 
 # 7
