@@ -103,8 +103,11 @@ class DigestIndex:
         )
 
     def fresh(self, found: DataFrame) -> DataFrame:
-        """The digest groups that the index lacks: a sort-merge anti-join on the bucketed table."""
-        return found if not self.exists() else found.join(self.table().select("digest").hint("merge"), "digest", "left_anti")
+        """The digest groups that the index lacks: a sort-merge anti-join on the bucketed table.
+
+        found should come straight from a table, as append() makes it: groups that a shuffle has just dealt to more
+        partitions than the index has buckets would have the planner deal the index as well."""
+        return found.join(self.table().select("digest").hint("merge"), "digest", "left_anti") if self.exists() else found
 
     def append(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
         """Adds a batch and returns the digest groups that were new with it."""

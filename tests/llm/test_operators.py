@@ -199,15 +199,29 @@ def test_secrets(spark, docs, edges):
 
 
 def test_secret_index(spark):
-    df = spark.createDataFrame([(i, t) for i, t in enumerate(PLANTED)], "doc_id bigint, text string")
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(PLANTED)], "doc_id int, text string")
     index = secrets.build_index(df)
-    for rule in secrets.RULES:
-        found = secrets.candidates(index, rule)
-        with_match = {i for i, t in enumerate(PLANTED) if any(k == rule.kind for k, _, _ in all_secrets(t))}
-        if rule.kind == "hex":
-            assert found is None  # no trigram is mandatory
-        else:
-            assert with_match <= {r.id for r in found.collect()}
+    found = {r.id: set(r.rules) for r in secrets.candidates(index).collect()}
+    for i, text in enumerate(PLANTED):
+        kinds = {k for k, _, _ in all_secrets(text)} - {"hex"}  # no trigram of that is mandatory
+        assert kinds <= found.get(i, set())
+    assert not any("hex" in x for x in found.values()) and len(found[2]) < len(secrets.RULES) - 1
+    kept = secrets.scan_secrets(df, index=index)
+    assert {r.doc_id: [tuple(x) for x in r.spans] for r in kept.collect()} == {i: all_secrets(t) for i, t in enumerate(PLANTED)}
+    nameless = spark.createDataFrame([(None, PLANTED[0]), (None, None)], "doc_id int, text string")
+    assert sorted(len(r.spans) for r in secrets.scan_secrets(nameless).collect()) == [0, len(all_secrets(PLANTED[0]))]
+
+
+def test_secret_rules_that_fold_beyond_ascii(spark):
+    text = "\u017fecret12 \u212aey7 SECRET3"
+    df = spark.createDataFrame([(1, text)], "doc_id int, text string")
+    for pattern, flags in (("secret[0-9]+", re.I), ("(?i)key[0-9]", 0), ("(?i:secret)[0-9]", 0), ("secret[0-9]+", re.I | re.A), ("\u017fecret", 0)):
+        rule = secrets.Rule("x", pattern, flags)
+        want = [m.span() for m in re.finditer(pattern, text, flags)]
+        assert want and [(x.start, x.end) for x in secrets.scan_secrets(df, rules=(rule,)).first().spans] == want
+
+
+def test_secret_queries():
     assert secrets.trigram_query("abc(d|e)fgh") == secrets.trigram_query("ABC[de]fgh")
     assert secrets.trigram_query("a.c") is None and secrets.grams_of(secrets.trigram_query("(foo|bar)x*baz")) == {"foo", "bar", "baz"}
 
@@ -267,7 +281,7 @@ def test_exact_dedup_index_is_kept(spark):
     assert found == {(9, 9, 4, True), (8, 9, 4, False), (4, 5, 2, False), (5, 5, 2, True)}  # as over all batches at once
     assert {(r.keep_id, r.n, r.fresh) for r in index.table().collect()} == {(2, 2, True), (3, 1, True), (9, 2, False), (5, 2, True)}
     spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
-    plan = index.fresh(exact_dedup.groups(then))._jdf.queryExecution().executedPlan().toString()
+    plan = index.fresh(exact_dedup.cut(exact_dedup.groups(then), "batch"))._jdf.queryExecution().executedPlan().toString()
     spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
     assert "SortMergeJoin" in plan and "LeftAnti" in plan and "Exchange" not in plan.split("\n   +- ")[1]  # the index's side
     sums = index.groups()._jdf.queryExecution().executedPlan().toString()
