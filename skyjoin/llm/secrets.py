@@ -1,25 +1,32 @@
 """Secret scans over a trigram inverted index.
 
-Each rule's regex gives a Boolean query over trigrams that every match must hold. An index block maps trigrams to
-the rows of a bounded block of texts; a rule's query intersects and unites these postings, and only candidate rows are
-verified with the regex. Rules without mandatory trigrams scan every row. The index folds A-Z to lower case."""
+Each rule's regex gives a Boolean query over trigrams that every match must hold. The index maps trigrams to the ids of a
+block of texts, in postings; a rule's query intersects and unites them, and only candidates are verified with the regex.
+Rules without mandatory trigrams scan every row. The index folds A-Z to lower case."""
 
 from __future__ import annotations
 
 import re
-import re._constants as sre
-import re._parser as sre_parse
 from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_schema
 
-from .common import map_texts
+from .common import cut, map_texts, sliced, small_enough
 from .decontaminate import lowered
 
+try:  # where the standard library keeps its regex parser, from 3.11 on and before
+    from re import _constants as sre
+    from re import _parser as sre_parse
+except ImportError:
+    import sre_constants as sre
+    import sre_parse
+
 #: Exact strings that a part of a regex may stand for before they are turned into trigrams.
 MOST_STRINGS = 16
 
@@ -68,7 +75,19 @@ def _held(strings: set[str]) -> Query:
     return _both("or", (_both("and", (s[i : i + 3] for i in range(len(s) - 2))) for s in sorted(strings)))
 
 
-def _walk(node) -> tuple[set[str] | None, Query]:
+#: ASCII letters that characters beyond ASCII also match where case is ignored and a pattern is not ASCII-only.
+_WIDE = frozenset("iks")
+
+
+def _letter(code: int, flags: int) -> str | None:
+    """A literal as the index has it, with A-Z folded; None if it also matches what that folding does not reach."""
+    c = lowered(chr(code))
+    if flags & re.IGNORECASE and not flags & re.ASCII and (code > 127 or c in _WIDE):
+        return None
+    return c
+
+
+def _walk(node, flags: int) -> tuple[set[str] | None, Query]:
     """Of a parsed regex: all strings that it matches, if these are few, else None; and its query."""
     parts: list[Query] = []
     run: set[str] = {""}
@@ -80,7 +99,7 @@ def _walk(node) -> tuple[set[str] | None, Query]:
         run, exact = {""}, False
 
     for op, arg in node:
-        strings, query = _one(op, arg)
+        strings, query = _one(op, arg, flags)
         if strings is not None and len(run) * len(strings) > MOST_STRINGS:
             flush()
         if strings is None or len(strings) > MOST_STRINGS:
@@ -94,31 +113,33 @@ def _walk(node) -> tuple[set[str] | None, Query]:
     return None, _both("and", parts)
 
 
-def _one(op, arg) -> tuple[set[str] | None, Query]:
+def _one(op, arg, flags: int) -> tuple[set[str] | None, Query]:
     if op is sre.LITERAL:
-        return {lowered(chr(arg))}, None
+        c = _letter(arg, flags)
+        return ({c}, None) if c is not None else (None, None)
     if op is sre.IN:
-        chars: set[str] = set()
+        chars: set[str | None] = set()
         for kind, x in arg:
             if kind is sre.LITERAL:
-                chars.add(lowered(chr(x)))
+                chars.add(_letter(x, flags))
             elif kind is sre.RANGE and x[1] - x[0] < MOST_STRINGS:
-                chars |= {lowered(chr(c)) for c in range(x[0], x[1] + 1)}
+                chars |= {_letter(c, flags) for c in range(x[0], x[1] + 1)}
             else:
                 return None, None
-        return (chars, None) if len(chars) <= MOST_STRINGS else (None, None)
+        return (chars, None) if None not in chars and len(chars) <= MOST_STRINGS else (None, None)
     if op is sre.SUBPATTERN:
-        return _walk(arg[3])
+        _, more, less, inner = arg
+        return _walk(inner, (flags | more) & ~less)
     if op is sre.AT:
         return {""}, None
     if op is sre.BRANCH:
-        found = [_walk(x) for x in arg[1]]
+        found = [_walk(x, flags) for x in arg[1]]
         if all(s is not None for s, _ in found) and len(u := set().union(*(s for s, _ in found))) <= MOST_STRINGS:
             return u, None
         return None, _both("or", (q if s is None else _held(s) for s, q in found))
     if op in (sre.MAX_REPEAT, sre.MIN_REPEAT):
         low, high, inner = arg
-        strings, query = _walk(inner)
+        strings, query = _walk(inner, flags)
         if low == 0:
             return ({""} | strings, None) if high == 1 and strings is not None else (None, None)
         if low == high == 1:
@@ -129,7 +150,8 @@ def _one(op, arg) -> tuple[set[str] | None, Query]:
 
 def trigram_query(pattern: str, flags: int = 0) -> Query:
     """The trigrams, of text with A-Z in lower case, that every match of a regex must hold."""
-    strings, query = _walk(sre_parse.parse(pattern, flags & ~re.IGNORECASE))
+    parsed = sre_parse.parse(pattern, flags)
+    strings, query = _walk(parsed, parsed.state.flags)
     return query if strings is None else _held(strings)
 
 
@@ -137,16 +159,6 @@ def grams_of(query: Query) -> set[str]:
     return set() if query is None else {query} if isinstance(query, str) else set().union(*map(grams_of, query[1]))
 
 
-def select(query: Query, postings: dict[str, set], everything: set) -> set:
-    """Rows that a query allows, from a block's postings."""
-    if query is None:
-        return everything
-    if isinstance(query, str):
-        return postings.get(query, set())
-    found = [select(q, postings, everything) for q in query[1]]
-    return set.union(*found) if query[0] == "or" else set.intersection(*sorted(found, key=len))
-
-
 def postings_of(texts: list[str], grams: Iterable[str] | None) -> dict[str, set[int]]:
     """The inverted index of a block: of the given trigrams, or of all that occur."""
     out: dict[str, set[int]] = {}
@@ -166,71 +178,84 @@ def verify(text: str, rule: Rule, compiled: re.Pattern) -> list[tuple[int, int]]
     return [m.span() for m in compiled.finditer(text) if rule.accept(m)]
 
 
-def block_scan(texts: list[str], rules: tuple[Rule, ...], compiled: list[tuple[Query, re.Pattern]]) -> list[list[tuple[int, int, int]]]:
-    """(start, rank of the kind, end) of all spans of a block's texts, by start and rank."""
-    needed = set().union(*(grams_of(q) for q, _ in compiled))
-    postings = postings_of(texts, sorted(needed))
-    everything = set(range(len(texts)))
-    out: list[list[tuple[int, int, int]]] = [[] for _ in texts]
-    for rank, (rule, (query, regex)) in enumerate(zip(rules, compiled, strict=True)):
-        for row in select(query, postings, everything):
-            out[row] += [(s, rank, e) for s, e in verify(texts[row], rule, regex)]
-    return [sorted(x) for x in out]
+SPANS = T.ArrayType(T.StructType([T.StructField("kind", T.StringType()), T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))
 
 
-SPANS = T.ArrayType(T.StructType([T.StructField("kind", T.StringType()), T.StructField("start", T.LongType()), T.StructField("end", T.LongType())]))
+def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", grams: Iterable[str] | None = None) -> DataFrame:
+    """An index to keep: (block, gram, ids), a block being at most 1,000 rows of one task; grams narrows it to some
+    trigrams. Null text counts as empty, which has none."""
+    src = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"), F.spark_partition_id().alias("part"))
+    wanted = None if grams is None else sorted(grams)
+    schema = T.StructType([T.StructField("block", T.StringType()), T.StructField("gram", T.StringType()), T.StructField("ids", T.ArrayType(src.schema["id"].dataType))])
+    kind = to_arrow_schema(schema)
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for n, b in enumerate(sliced(batches)):
+            ids, block = b.column(0), f"{b.column(2)[0].as_py()}:{n}"
+            found = postings_of([t or "" for t in b.column(1).to_pylist()], wanted)
+            rows = [sorted(x) for x in found.values()]
+            ends = pa.array(np.concatenate(([0], np.cumsum([len(x) for x in rows]))), pa.int32())
+            lists = pa.ListArray.from_arrays(ends, ids.take(pa.array([r for x in rows for r in x], pa.int32())))
+            yield pa.RecordBatch.from_arrays([pa.array([block] * len(found), pa.string()), pa.array(list(found), pa.string()), lists.cast(kind.field(2).type)], schema=kind)
 
-def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rules: tuple[Rule, ...] = RULES) -> DataFrame:
-    """One row for each of docs: id, spans (kind, start, end in code points, end exclusive; by start, then rule order).
+    return src.mapInArrow(run, schema)
 
-    Null counts as empty, which has no span. Every Arrow batch is a block with an index of the rules' trigrams of
-    its own, so nothing is shuffled and memory is bounded by the batch. Only id and text are read."""
 
-    def make():
-        compiled = [(trigram_query(r.pattern, r.flags), re.compile(r.pattern, r.flags)) for r in rules]
+def _posted(query: Query, of: Callable[[str], Column], none: Column) -> Column:
+    """The ids that a query allows in a block: postings intersected and united."""
+    if isinstance(query, str):
+        return F.coalesce(of(query), none)
+    parts = [_posted(q, of, none) for q in query[1]]
+    out = parts[0]
+    for p in parts[1:]:
+        out = F.array_intersect(out, p) if query[0] == "and" else F.array_union(out, p)
+    return out
 
-        def work(texts):
-            found = block_scan([t or "" for t in texts], rules, compiled)
-            return [[[{"kind": rules[k].kind, "start": s, "end": e} for s, k, e in spans] for spans in found]]
 
-        return work
+def candidates(index: DataFrame, rules: Iterable[Rule] = RULES) -> DataFrame:
+    """(id, rules): the kinds of the rules that may match in a row, by postings alone; rules without a query are not
+    listed. Postings meet block by block, so no gram's list is gathered from all over."""
+    asked = {r.kind: q for r in rules if (q := trigram_query(r.pattern, r.flags)) is not None}
+    grams = sorted(set().union(*map(grams_of, asked.values()))) if asked else []
+    blocks = index.where(F.col("gram").isin(grams)).groupBy("block").agg(F.map_from_entries(F.collect_list(F.struct("gram", "ids"))).alias("m"))
+    none = F.array().cast(index.schema["ids"].dataType)
+    named = lambda kind: lambda i: F.struct(i.alias("id"), F.lit(kind).alias("rule"))
+    hits = [F.transform(_posted(q, lambda g: F.try_element_at(F.col("m"), F.lit(g)), none), named(kind)) for kind, q in asked.items()]
+    if not hits:
+        return index.select(F.explode("ids").alias("id"), F.array(F.lit("")).alias("rules")).where("false")
+    each = blocks.select(F.explode(F.concat(*hits)).alias("x")).select("x.id", "x.rule")
+    return each.groupBy("id").agg(F.collect_set("rule").alias("rules"))
 
-    return map_texts(docs, [F.col(id_col), F.col(text_col).cast("string")], [T.StructField("spans", SPANS)], make)
 
+def scan_secrets(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", rules: tuple[Rule, ...] = RULES, index: DataFrame | None = None) -> DataFrame:
+    """One row for each of docs: id, spans (kind, start, end in code points, end exclusive; by start, then rule order).
 
-def build_index(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", grams: list[str] | None = None) -> DataFrame:
-    """An index to keep: (block, gram, ids), a block being an Arrow batch of one task; grams narrows it to some trigrams.
+    An index of the rules' trigrams over docs is written to the shared folder, unless one is given; its candidates are
+    verified, and rules without mandatory trigrams are tried on every row. Candidates, few beside all rows, are joined by
+    broadcast up to BROADCAST_ROWS of them, then by sort-merge. Null counts as empty, which has no span. Rows that repeat
+    an id share its candidates, and a row without an id is tried with every rule. Only id and text are read."""
+    asked = {r.kind: trigram_query(r.pattern, r.flags) for r in rules}
+    if index is None:
+        index = cut(build_index(docs, id_col, text_col, set().union(*map(grams_of, asked.values()))), "secret-index")
+    found = cut(candidates(index, rules).withColumnRenamed("id", "__id"), "secret-candidates")
+    src = docs.select(F.col(id_col).alias("id"), F.col(text_col).cast("string").alias("text"))
+    src = src.join(F.broadcast(found) if small_enough(found) else found.hint("merge"), F.col("id") == F.col("__id"), "left")
+    tried = F.when(F.col("id").isNull(), F.lit(sorted(asked)).cast("array<string>")).otherwise(F.col("rules"))
 
-    Write it sorted by gram, so that a query reads only the row groups of its trigrams."""
-    src = docs.select(F.col(id_col).cast("bigint").alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"), F.spark_partition_id().alias("part"))
+    def make():
+        compiled = [(rule, asked[rule.kind] is None, re.compile(rule.pattern, rule.flags)) for rule in rules]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for n, b in enumerate(batches):
-            ids, block = b.column(0).to_pylist(), f"{b.column(2)[0].as_py() if b.num_rows else 0}:{n}"
-            found = postings_of(b.column(1).to_pylist(), grams)
-            yield pa.RecordBatch.from_arrays(
-                [pa.array([block] * len(found)), pa.array(list(found), pa.string()), pa.array([[ids[r] for r in sorted(rows)] for rows in found.values()], pa.list_(pa.int64()))],
-                names=["block", "gram", "ids"],
-            )
-
-    return src.mapInArrow(run, "block string, gram string, ids array<bigint>")
-
-
-def candidates(index: DataFrame, rule: Rule) -> DataFrame | None:
-    """Ids (id) of the rows that may hold a match of a rule, by postings alone; None if every row may."""
-
-    def ids(query: Query) -> DataFrame:
-        if isinstance(query, str):
-            return index.where(F.col("gram") == query).select(F.explode("ids").alias("id"))
-        parts = [ids(q) for q in query[1]]
-        out = parts[0]
-        for p in parts[1:]:
-            out = out.join(p, "id", "left_semi") if query[0] == "and" else out.unionByName(p)
-        return out.distinct()
-
-    query = trigram_query(rule.pattern, rule.flags)
-    return None if query is None else ids(query)
+        def work(texts, may):
+            out = []
+            for text, kinds in zip(texts, may, strict=True):
+                text, kinds = text or "", kinds or ()
+                spans = [(s, rank, e) for rank, (rule, always, regex) in enumerate(compiled) if always or rule.kind in kinds for s, e in verify(text, rule, regex)]
+                out.append([{"kind": rules[k].kind, "start": s, "end": e} for s, k, e in sorted(spans)])
+            return [out]
+
+        return work
+
+    return map_texts(src, [F.col("id").alias(id_col), F.col("text"), tried.alias("rules")], [T.StructField("spans", SPANS)], make)
 
 
 def joined(spans: str | Column = "spans", kinds: Iterable[str] | None = None) -> Column:
