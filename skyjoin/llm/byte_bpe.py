@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
 
-from .common import map_texts
+from .common import map_texts, use
 
 #: Pieces whose ids a worker remembers, and the longest of those in characters.
 CACHE, CACHED_CHARS = 200_000, 48
@@ -147,16 +147,14 @@ class _Pieces(dict):
         return ids
 
 
-_workers: dict[int, tuple[ByteBPE, _Pieces]] = {}
-
-
 def _worker(key: int, ranks) -> tuple[ByteBPE, _Pieces]:
     """The tables of this worker, built once from the broadcast ranks."""
-    if key not in _workers:
-        _workers.clear()
+    kept = use("byte_bpe")
+    if key not in kept:
+        kept.clear()
         bpe = ByteBPE(ranks.value)
-        _workers[key] = (bpe, _Pieces(bpe))
-    return _workers[key]
+        kept[key] = (bpe, _Pieces(bpe))
+    return kept[key]
 
 
 def _sent(docs: DataFrame, path: str):

@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import cut, join_ids, map_texts
+from .common import cut, join_ids, map_texts, unused, use
 
 REGISTERS_LOG2 = 7
 REGISTERS = 1 << REGISTERS_LOG2
@@ -43,7 +43,10 @@ class _Words(dict):
         return h
 
 
-_words = _Words()
+def _hashes() -> _Words:
+    return use("near_dedup").setdefault("words", _Words())
+
+
 _ODD = np.random.default_rng(20240229).integers(1, 2**63, 64, dtype=np.uint64) | np.uint64(1)
 
 
@@ -66,7 +69,7 @@ def shingle_hashes(text: str | None, words: int) -> np.ndarray:
     found = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not found:
         return np.empty(0, np.uint64)
-    h = np.fromiter(map(_words.__getitem__, found), np.uint64, len(found))
+    h = np.fromiter(map(_hashes().__getitem__, found), np.uint64, len(found))
     if len(found) < words:
         total = np.full(1, len(found), np.uint64)
         for x in h:

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import map_texts, sliced
+from .common import map_texts, sliced, use
 
 #: Labelled rows and unlabelled pool rows that the fit uses at most: those of the least id hashes.
 LABELLED, POOL = 6_000, 6_000
@@ -37,10 +37,11 @@ class _Buckets(dict):
         return b
 
 
-_bucket = _Buckets()
+def _words() -> _Buckets:
+    return use("quality").setdefault("buckets", _Buckets())
 
 
-def text_features(text: str) -> list[float]:
+def text_features(text: str, bucket: dict[str, int]) -> list[float]:
     """The content view: shape statistics of a whole text, and its words' endings hashed."""
     words = text.split()
     n, chars = max(1, len(words)), max(1, len(text))
@@ -57,7 +58,7 @@ def text_features(text: str) -> list[float]:
     stats = [math.log1p(n) / 10, distinct / n, distinct / math.sqrt(n), upper, len(marked) / n, ends, alone, again, pairs, same, spaces, chars / n / 20, math.log1p(len(lines)) / 5]
     hashed = [0.0] * WORD_DIMS
     for w in words:
-        hashed[_bucket[w[-2:]]] += 1
+        hashed[bucket[w[-2:]]] += 1
     return [*stats, *(math.sqrt(x / n) for x in hashed)]
 
 
@@ -152,7 +153,8 @@ def _columns(docs: DataFrame) -> list:
 
 
 def _views(texts, sources, langs, sizes) -> list[list]:
-    return [[text_features(t or "") for t in texts], [meta_features(s, g, n) for s, g, n in zip(sources, langs, sizes, strict=True)]]
+    bucket = _words()
+    return [[text_features(t or "", bucket) for t in texts], [meta_features(s, g, n) for s, g, n in zip(sources, langs, sizes, strict=True)]]
 
 
 def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality") -> CoTrained:

@@ -6,6 +6,7 @@ Pre-tokens are never shuffled; only each task's bounded summary of its frequent
 
 from __future__ import annotations
 
+import hashlib
 import json
 from collections import Counter
 from collections.abc import Iterator
@@ -18,7 +19,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 from tokenizers import Tokenizer
 
-from .common import map_texts, sliced
+from .common import map_texts, sha256_hex, sliced, use
 
 #: Pre-tokens that a task's summary keeps, that the broadcast table holds, and that a worker remembers.
 SUMMARY, TABLE, CACHE = 4_000, 20_000, 400_000
@@ -99,7 +100,23 @@ def frequent(docs: DataFrame, text_col: str = "text", rows: int = TABLE) -> list
     return [r["piece"] for r in top.collect()]
 
 
-_workers: dict[int, PieceCounter] = {}
+def _counter(key: str, sent) -> PieceCounter:
+    """The counter of this worker with what it remembers, made once from the broadcast table."""
+    kept = use("token_counts")
+    if key not in kept:
+        kept.clear()
+        kept[key] = PieceCounter(*sent.value)
+    return kept[key]
+
+
+def _model(key: str, sent):
+    kept = use("token_counts")
+    if key not in kept:
+        import sentencepiece
+
+        kept.clear()
+        kept[key] = sentencepiece.SentencePieceProcessor(model_proto=sent.value)
+    return kept[key]
 
 
 def count_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: str = "text", limit: int = 512, table: list[str] | None = None) -> DataFrame:
@@ -111,12 +128,11 @@ def count_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
     sc = docs.sparkSession.sparkContext
     if path.endswith(".model"):
         with open(path, "rb") as f:
-            sent = sc.broadcast(f.read())
+            proto = f.read()
+        sent, key = sc.broadcast(proto), hashlib.sha256(proto).hexdigest()
 
         def make():
-            import sentencepiece
-
-            model = sentencepiece.SentencePieceProcessor(model_proto=sent.value)
+            model = _model(key, sent)
             return lambda texts: [[len((t or "").encode()) for t in texts], [len(model.encode(t or "", num_threads=1)) for t in texts]]
     else:
         with open(path, encoding="utf-8") as f:
@@ -125,13 +141,10 @@ def count_tokens(docs: DataFrame, path: str, id_col: str = "doc_id", text_col: s
         first = PieceCounter(spec, b"", np.empty(0, np.uint16))
         counts = np.array([first[p] for p in known], np.uint16)
         sent = sc.broadcast((spec, "\0".join(known).encode(), counts))
-        key = hash((spec, tuple(known)))
+        key = sha256_hex("\0".join([spec, *known]))
 
         def make():
-            if key not in _workers:
-                _workers.clear()
-                _workers[key] = PieceCounter(*sent.value)
-            counter = _workers[key]
+            counter = _counter(key, sent)
             return lambda texts: [[len((t or "").encode()) for t in texts], [counter.count(t or "") for t in texts]]
 
     fields = [T.StructField("n_bytes", T.LongType()), T.StructField("n_tokens", T.LongType())]

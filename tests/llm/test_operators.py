@@ -154,18 +154,59 @@ def test_decontamination_edges(spark, edges):
     assert decontaminate.contamination(edges, bench.where("false")).where("contaminated").count() == 0
 
 
-def test_decontamination_maps_back_and_shards(monkeypatch):
-    monkeypatch.setattr(decontaminate, "SHARD_CHARS", 30)
+def test_decontamination_maps_back():
     items = [(i, f"alpha beta w{i} gamma delta epsilon zeta eta theta iota kappa") for i in range(6)]
-    parts = decontaminate.shards(items)
-    assert len(parts) > 3
     text = "x, Alpha BETA -- w3 gamma; delta epsilon zeta eta theta iota! y"
-    n, ranges, found = decontaminate.scan(text, [decontaminate.automaton(p) for p in parts])
+    n, ranges, found = decontaminate.scan(text, decontaminate.automaton(decontaminate.holders(items)))
     assert (n, ranges, found) == (12, [(1, 11)], {3})
     (span,) = decontaminate.original_spans(text, ranges)
     assert text[slice(*span)] == "Alpha BETA -- w3 gamma; delta epsilon zeta eta theta iota"
 
 
+def test_decontamination_in_passes(spark, docs, edges, monkeypatch):
+    """A benchmark too large for one automaton gives the same rows in passes; windows of different passes may overlap."""
+    bench = spark.read.parquet(f"{SF}/benchmark.parquet").limit(40)
+    more = [(900 + i, " ".join(LONG.split()[i : i + 14])) for i in range(3)] + [(950, None), (951, ""), (952, "one two three")]
+    bench = bench.unionByName(spark.createDataFrame([(i, t) for i, t in more], bench.select("item_id", "text").schema)).cache()
+    some = docs.unionByName(edges.select(docs.columns).where("doc_id <> 8"))
+    once = [tuple(r) for r in decontaminate.contamination(some, bench).collect()]
+    kept = sorted(r.doc_id for r in decontaminate.keep(some, bench).select("doc_id").collect())
+    monkeypatch.setattr(decontaminate, "PASS_CHARS", 4_000)
+    assert len(decontaminate.passes(bench)) > 3
+    again = [tuple(r) for r in decontaminate.contamination(some, bench).collect()]
+    assert sorted(map(repr, again)) == sorted(map(repr, once)) and any(r[5] for r in once)
+    assert sorted(r.doc_id for r in decontaminate.keep(some, bench).select("doc_id").collect()) == kept
+
+
+def test_worker_tables_live_on_and_only_for_one_operator():
+    import pickle
+
+    from pyspark import cloudpickle
+
+    from skyjoin.llm import common
+
+    class Sent:
+        value = [("a b", (1,))]
+
+    def task():
+        return decontaminate._of_worker("key", Sent)
+
+    two = [pickle.loads(cloudpickle.dumps(task))() for _ in range(2)]
+    assert two[0] is two[1]
+    common.use("other")
+    assert pickle.loads(cloudpickle.dumps(task))() is not two[0]
+
+
+def test_batches_are_cut_by_bytes():
+    import pyarrow as pa
+
+    from skyjoin.llm import common
+
+    batch = pa.RecordBatch.from_arrays([pa.array(["x" * 1_000] * 50 + ["y" * 500_000] * 4)], names=["t"])
+    parts = list(common.sliced([batch], 30, 100_000))
+    assert sum(b.num_rows for b in parts) == 54 and max(b.num_rows for b in parts) == 30 and parts[-1].num_rows == 1
+
+
 # 4
 
 
