@@ -333,8 +333,13 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def keep(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = 80) -> DataFrame:
-    """docs, all columns, with one document of each near-duplicate component: the one of the least id."""
-    drop = near_duplicates(docs, id_col, text_col, words, percent).where("not kept").select(F.col(id_col).alias("__id"))
-    drop = cut(drop.distinct(), "near-drop")
-    out = docs.withColumn("__id", F.col(id_col))
-    return join_ids(out, drop, "__id", "left_anti").select(*docs.columns)
+    """docs, all columns, with one document of each near-duplicate component: the one of the least id.
+
+    A document is an id: rows that share one stay or go together, whatever their texts, so ids should be unique (exact
+    dedup leaves one of rows that repeat). Texts without words stay; an empty table stays empty; columns may have any
+    name. Texts are shuffled only if the dropped ids exceed BROADCAST_ROWS."""
+    found = near_duplicates(docs, id_col, text_col, words, percent)
+    name = unused(docs, "id")["id"]
+    drop = cut(found.where("not kept").select(F.col(id_col).alias(name)).distinct(), "near-drop")
+    out = join_ids(docs.withColumn(name, F.col(id_col)), drop, name, "left_anti")
+    return out.select(*(F.col(f"`{c}`") for c in docs.columns))

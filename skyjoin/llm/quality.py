@@ -1,8 +1,8 @@
 """Quality classifier by co-training: a text-content view and a page-metadata view teach one another.
 
 Both views are logistic regressions. In each round either labels the pool documents that it is surest of, and the
-other view learns from these as well. In the end both are calibrated on labelled rows held back, combined, and score
-all documents. The fit is on bounded samples (parameters below); every document is scored by its whole text."""
+other view learns from these as well. In the end each is calibrated on labelled rows held back, the calibrated views are
+combined, and score all documents. The fit is on bounded samples (parameters below); every document is scored by its whole text."""
 
 from __future__ import annotations
 
@@ -22,7 +22,8 @@ from .common import map_texts, sliced, use
 LABELLED, POOL = 6_000, 6_000
 ROUNDS, PER_ROUND, SURE = 4, 200, 0.9
 WORD_DIMS, SOURCE_DIMS, LANG_DIMS = 64, 64, 16
-#: Documents whose combined chance of good quality is below this go.
+#: Documents whose combined chance of good quality is below this go. A good document lost is taken to cost 13/7 of what a
+#: bad one kept does, so that rejecting pays below 7 / (7 + 13).
 REJECT_BELOW = 0.35
 
 _SPACED = re.compile(r"\S+")
@@ -96,29 +97,50 @@ def logit(x: np.ndarray, w: np.ndarray) -> np.ndarray:
 
 @dataclass
 class CoTrained:
-    """Weights of both views and of their calibrated combination; None for a label that is always the same."""
+    """Weights of both views, the slope and shift that calibrate each view's log-odds, and the weights that combine the
+    calibrated ones; None for a label that is always the same."""
 
     text: np.ndarray | None
     meta: np.ndarray | None
+    fits: tuple[np.ndarray, np.ndarray] | None
     joint: np.ndarray | None
     constant: float = 1.0
 
     def scores(self, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Chances of good quality by text, by metadata, and by both."""
+        """Calibrated chances of good quality by text, by metadata, and by both."""
         if self.text is None:
             same = np.full(len(a), self.constant)
             return same, same, same
-        la, lb = np.clip(logit(a, self.text), -20, 20), np.clip(logit(b, self.meta), -20, 20)
+        la, lb = (calibrated(odds(x, w), fit) for x, w, fit in ((a, self.text, self.fits[0]), (b, self.meta, self.fits[1])))
         return sigmoid(la), sigmoid(lb), sigmoid(logit(np.stack([la, lb], 1), self.joint))
 
 
+def odds(x: np.ndarray, w: np.ndarray) -> np.ndarray:
+    return np.clip(logit(x, w), -20, 20)
+
+
+def calibrated(raw: np.ndarray, fit: np.ndarray) -> np.ndarray:
+    """Log-odds as rows held back bear them out: the published logistic calibration by a slope and a shift."""
+    return np.clip(logit(raw[:, None], fit), -20, 20)
+
+
+def held_back(y: np.ndarray) -> np.ndarray:
+    """Which labelled rows are held back for calibration: of each label every fifth, and one at least where there are two
+    or more."""
+    back = np.zeros(len(y), bool)
+    for label in (0.0, 1.0):
+        rows = np.flatnonzero(y == label)
+        back[rows[4::5] if len(rows) >= 5 else rows[1:2]] = True
+    return back
+
+
 def co_train(a: np.ndarray, b: np.ndarray, y: np.ndarray, pool_a: np.ndarray, pool_b: np.ndarray) -> CoTrained:
-    """a, b, y: both views of the labelled rows and their labels; the pool has no labels."""
+    """a, b, y: both views of the labelled rows and their labels; the pool has no labels.
+
+    Where a label has a single row, nothing of it can be held back: the views stay as they are and are averaged."""
     if not len(y) or len(set(y.tolist())) < 2:
-        return CoTrained(None, None, None, float(y[0]) if len(y) else 1.0)
-    back = np.arange(len(y)) % 5 == 4  # held back for calibration
-    if len(set(y[back].tolist())) < 2 or len(set(y[~back].tolist())) < 2:
-        back = np.zeros(len(y), bool)
+        return CoTrained(None, None, None, None, float(y[0]) if len(y) else 1.0)
+    back = held_back(y)
     learn = {"a": (a[~back], y[~back]), "b": (b[~back], y[~back])}
     left = np.arange(len(pool_a))
     for _ in range(ROUNDS):
@@ -126,7 +148,7 @@ def co_train(a: np.ndarray, b: np.ndarray, y: np.ndarray, pool_a: np.ndarray, po
         if not len(left):
             break
         taken = np.zeros(len(left), bool)
-        for teacher, w, pool, pupil, other in (("a", wa, pool_a, "b", pool_b), ("b", wb, pool_b, "a", pool_a)):
+        for w, pool, pupil, other in ((wa, pool_a, "b", pool_b), (wb, pool_b, "a", pool_a)):
             p = sigmoid(logit(pool[left], w))
             share = max(1, round(PER_ROUND * float(y.mean())))
             for label, sure, most in ((1.0, p, share), (0.0, 1 - p, max(1, PER_ROUND - share))):
@@ -137,9 +159,12 @@ def co_train(a: np.ndarray, b: np.ndarray, y: np.ndarray, pool_a: np.ndarray, po
                 learn[pupil] = (np.vstack([x, other[left[best]]]), np.append(z, np.full(len(best), label)))
         left = left[~taken]
     wa, wb = logistic(*learn["a"]), logistic(*learn["b"])
-    on = back if back.any() else ~back
-    both = np.stack([np.clip(logit(a[on], wa), -20, 20), np.clip(logit(b[on], wb), -20, 20)], 1)
-    return CoTrained(wa, wb, logistic(both, y[on]))
+    if len(set(y[back].tolist())) < 2:
+        return CoTrained(wa, wb, (np.array([1.0, 0.0]),) * 2, np.array([0.5, 0.5, 0.0]))
+    raw = odds(a[back], wa), odds(b[back], wb)
+    fits = tuple(logistic(x[:, None], y[back], ridge=0.1) for x in raw)
+    both = np.stack([calibrated(x, fit) for x, fit in zip(raw, fits, strict=True)], 1)
+    return CoTrained(wa, wb, fits, logistic(both, y[back], ridge=0.1))
 
 
 _FEATURES = [T.StructField("a", T.ArrayType(T.DoubleType())), T.StructField("b", T.ArrayType(T.DoubleType()))]
@@ -172,7 +197,10 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: s
 
 
 def score(docs: DataFrame, model: CoTrained, id_col: str = "doc_id", reject_below: float = REJECT_BELOW) -> DataFrame:
-    """One row for each of docs: id, text_score, meta_score, score (0 to 1), kept (score not below reject_below)."""
+    """One row for each of docs: id, text_score, meta_score, score (calibrated, 0 to 1), kept (score not below reject_below).
+
+    Null text counts as empty; null or absent metadata are values of their own; rows that repeat are scored each by itself,
+    alike. An empty table gives an empty result. Only id, text, source, lang and n_chars are read."""
 
     def make():
         def work(*columns):
@@ -195,7 +223,8 @@ def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_c
 
 
 def keep(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", label_col: str = "quality") -> DataFrame:
-    """docs, all columns, without rejected documents; one scan, texts stay in their partitions."""
+    """docs, all columns, without rejected documents; one scan, texts stay in their partitions. Nulls and empty tables count
+    as in score(); columns may have any name."""
     import pyarrow as pa
 
     model = fit(docs, labels, id_col, label_col)

@@ -22,6 +22,7 @@ from .common import cut, join_ids, scratch, sliced, text_of
 FILE_BYTES = 256 << 20
 #: Ranges with smaller gaps are read at once, up to so many bytes.
 GAP, RANGE = 64 << 10, 8 << 20
+HOT_SHARE = 1e-4
 LEVEL = 6
 INDEX = "page_id bigint, file string, offset bigint, length bigint, url string, digest string, record_type string, refers_to bigint, payload_bytes bigint"
 
@@ -87,8 +88,8 @@ def write(pages: DataFrame, folder: str | None = None, id_col: str = "page_id",
     src = pages.select(F.col(id_col).cast("bigint").alias("page_id"), F.coalesce(F.col(url_col).cast("string"), F.lit("")).alias("url"), text_of(html_col).alias("html"))
     sha = F.unhex(F.sha1(F.col("html").cast("binary")))
     each = src.where(F.octet_length("html") >= least).where("page_id is not null").select("page_id", sha.alias("sha"))
-    first = cut(each.groupBy("sha").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1").select("sha", "refers_to"), "warc-first")
-    again = cut(join_ids(each, first, "sha", "inner").where("page_id <> refers_to").select("page_id", "sha", "refers_to").distinct(), "warc-again")
+    first = cut(each.groupBy("sha").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1"), "warc-first")
+    again = cut(_revisits(each, first).where("page_id <> refers_to").select("page_id", "sha", "refers_to").distinct(), "warc-again")
     src = join_ids(src.withColumn("sha", sha), again, ["page_id", "sha"], "left")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -119,6 +120,18 @@ def write(pages: DataFrame, folder: str | None = None, id_col: str = "page_id",
     return cut(src.mapInArrow(run, INDEX).withColumn("file", F.concat(F.lit(f"{folder}/"), "file")), "warc-index")
 
 
+def _revisits(each: DataFrame, first: DataFrame) -> DataFrame:
+    """Rows (page_id, sha) of payloads that repeat, with the page that holds each.
+
+    Payloads that hold more than HOT_SHARE of the repeated rows, 1 / HOT_SHARE at most, are joined by broadcast, so that no
+    task gathers an empty or very common one; the others as their number allows."""
+    total = first.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    hot = F.col("n") > max(1.0, total * HOT_SHARE)
+    common, rare = first.where(hot).select("sha", "refers_to"), first.where(~hot).select("sha", "refers_to")
+    found = each.join(F.broadcast(common), "sha")
+    return found.unionByName(join_ids(each.join(F.broadcast(common), "sha", "left_anti"), rare, "sha", "inner"))
+
+
 def ranges(rows: list[tuple[int, int]]) -> Iterator[tuple[int, int, list[int]]]:
     """(start, end, numbers of the rows inside) of coalesced reads of rows (offset, length) sorted by offset."""
     start = end = None
@@ -139,7 +152,8 @@ def read(index: DataFrame, html: bool = False) -> DataFrame:
     """The records of selected index rows, read back: page_id, payload_bytes, payload_digest, record_type, refers_to
     and, if asked for, url and html (null for revisits).
 
-    Digest and length of a response are those of the payload that was read; a wrong stored digest raises an error."""
+    Digest and length of a response are those of the payload that was read; a wrong stored digest raises an error. An
+    empty index gives an empty result; rows that repeat are read as often; other columns of the index are not read."""
     many = int(index.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     src = index.select("file", "offset", "length").repartition(many, "file").sortWithinPartitions("file", "offset")
     schema = "page_id bigint, payload_bytes bigint, payload_digest string, record_type string, refers_to bigint" + (", url string, html string" if html else "")

@@ -115,6 +115,38 @@ def test_quality_teaches_the_other_view():
     assert all(len(s) == 400 for s in (text, meta))
 
 
+def test_quality_views_are_calibrated():
+    """Views whose log-odds are off by a factor and a shift come out as frequencies, each by itself and combined."""
+    rng = np.random.default_rng(3)
+    y = (rng.uniform(size=3000) < 0.3).astype(float)
+    a, b = (np.stack([y * 1.2 + rng.normal(size=3000), rng.normal(size=3000)], 1) for _ in range(2))
+    model = quality.co_train(a[:1500], b[:1500], y[:1500], np.empty((0, 2)), np.empty((0, 2)))
+    for score in model.scores(a[1500:], b[1500:]):
+        for lo, hi in ((0.0, 0.2), (0.2, 0.5), (0.5, 1.0)):
+            part = (score >= lo) & (score < hi)
+            assert part.sum() > 50 and abs(score[part].mean() - y[1500:][part].mean()) < 0.08
+    assert quality.held_back(np.array([1.0, 0, 0, 1, 1, 1, 1])).tolist() == [False, False, True, False, False, False, True]
+    two = quality.co_train(a[:40], b[:40], np.array([1.0] + [0.0] * 39), np.empty((0, 2)), np.empty((0, 2)))
+    assert np.isfinite(two.scores(a, b)[2]).all()
+
+
+def test_quality_against_a_plain_version(spark, docs):
+    """The query's rows by one process: the same samples, the same fit, every document scored."""
+    labels = spark.read.parquet(f"{SF}/labels.parquet")
+    got = {r.doc_id: r for r in quality.classify(docs, labels).collect()}
+    known = {r.doc_id: r.quality for r in labels.collect() if r.quality is not None}
+    rows = docs.withColumn("h", F.xxhash64("doc_id")).collect()
+    views = {r.doc_id: quality._views([r.text], [r.source], [r.lang], [r.n_chars]) for r in rows}
+    import zlib
+
+    order = sorted(rows, key=lambda r: (zlib.crc32(str(r.doc_id).encode()), str(r.doc_id)))
+    with_y, pool = [r for r in order if r.doc_id in known], [r for r in order if r.doc_id not in known]
+    pick = lambda part, i: np.array([views[r.doc_id][i][0] for r in part])
+    model = quality.co_train(pick(with_y, 0), pick(with_y, 1), np.array([float(known[r.doc_id] > 0) for r in with_y]), pick(pool, 0), pick(pool, 1))
+    want = model.scores(pick(rows, 0), pick(rows, 1))[2]
+    assert len(got) == len(rows) and all(abs(got[r.doc_id].score - w) < 1e-9 and got[r.doc_id].kept == (w >= quality.REJECT_BELOW) for r, w in zip(rows, want, strict=True))
+
+
 def test_quality_edges(spark, edges):
     labels = spark.createDataFrame([(1, 0), (7, 1), (None, 1), (4, None)], "doc_id bigint, quality int")
     assert quality.classify(edges, labels).count() == len(EDGES)
@@ -409,6 +441,16 @@ def test_pii_base(docs, edges):
     assert pii.base_spans("a" * 300_000) == [] and pii.base_spans("1" * 100_000) == []
 
 
+def test_pii_base_is_linear():
+    """Long runs that each pattern starts on; quadratic searches would take minutes."""
+    import time
+
+    start = time.perf_counter()
+    for text in ("1" * 400_000, "1." * 200_000, "1.2.3 " * 60_000, "+1 (" * 100_000, "a@" * 200_000, "a" * 400_000 + "@"):
+        pii.base_spans(text)
+    assert time.perf_counter() - start < 20
+
+
 def test_pii_field(spark, docs):
     rows = queries.op8_pii(spark, SF).collect()
     texts = texts_of(docs)
@@ -560,6 +602,15 @@ def test_near_dedup_edges(spark, edges):
     assert near_dedup.near_duplicates(edges.where("false")).count() == 0
 
 
+def test_near_dedup_keep(spark):
+    a, b = " ".join(f"w{i}" for i in range(60)), " ".join(f"v{i}" for i in range(60))
+    rows = [(1, a, 0, 0), (5, a + " end", 0, 0), (6, b, 0, 0), (7, None, 0, 0), (8, "", 0, 0)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, __id int, __ID_ int")
+    kept = near_dedup.keep(df)
+    assert kept.columns == df.columns and sorted(r.doc_id for r in kept.collect()) == [1, 6, 7, 8]
+    assert near_dedup.keep(df.where("false")).count() == 0
+
+
 def test_sketches_estimate():
     rng = np.random.default_rng(2)
     errors = []
