@@ -1,7 +1,9 @@
 """The corpus pipeline: quality classifier, exact dedup, near-dedup, benchmark decontamination, token encoding.
 
 Each stage takes (spark, docs, sf_dir) and returns a DataFrame that is written as Parquet and read again as the next
-stage's docs. All but the last return the columns of documents."""
+stage's docs. All but the last return the columns of documents, whatever further columns there are, and keep rows as
+they are; an empty table stays empty. Null texts count as empty: they have no words, no benchmark passage and no token, are
+copies of one another, and are judged by the quality classifier like any text."""
 
 from __future__ import annotations
 
@@ -12,11 +14,13 @@ from skyjoin.ship import ship
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the co-trained classifier does not reject; it is fitted on docs and the given labels."""
     ship(spark)
     return quality.keep(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
 
 def without_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Of equal texts, the row of the largest doc_id."""
     ship(spark)
     return exact_dedup.keep(docs)
 
@@ -28,6 +32,7 @@ def without_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Da
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents without any window of ten words (or a whole shorter item) of the benchmark."""
     ship(spark)
     return decontaminate.keep(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
@@ -51,6 +56,7 @@ STAGES = [
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over documents, each on what its predecessor kept; one row for each document that is left."""
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for name, stage in STAGES[:-1]:
         docs = common.cut(stage(spark, docs, sf_dir), f"stage-{name}")
