@@ -1,16 +1,21 @@
 """Personal data by fixed patterns and a semi-Markov conditional random field.
 
 Patterns give base spans. The field scores whole candidate segments (runs of up to MOST tokens) by features of the
-segment as a whole, and a dynamic program over segments chooses boundaries and types together. It is trained here,
-by likelihood with the exact forward-backward recursion, on a bounded sample of windows of each kind out of all
-documents; what it finds apart from the base spans is added to them.
+segment as a whole and of the word before it, and a dynamic program over segments chooses boundaries and types
+together. It adds what the patterns do not reach: national and dotted phone numbers, written-out or spaced e-mail
+addresses, defanged addresses, cards with other separators, names with a title, street addresses.
 
-A segment can only score if it holds a digit or an @ and no line feed, so texts are decoded reach by reach: tokens
-with such a character and the MOST - 1 tokens of their line on either side, which hold all candidates. Outside,
-leaving everything untyped is the best path."""
+It is trained here, by likelihood with the exact forward-backward recursion, on windows of two origins: weak labels, a
+bounded sample of windows of each base kind out of all documents; and forms generated from lists and rules
+(examples()), with numbers and prose that are no personal data beside them.
+
+A segment can only score if it holds a trigger (a digit, an @, a written-out dot or at, a title) and no line feed, so
+texts are decoded reach by reach: tokens that are triggers and the MOST - 1 tokens of their line on either side, which
+hold all candidates. Outside, leaving everything untyped is the best path."""
 
 from __future__ import annotations
 
+import random
 import re
 from array import array
 from bisect import bisect_left
@@ -27,11 +32,13 @@ from .common import cut, map_texts, sha256_hex, sliced
 from .secrets import SPANS
 
 KINDS = ("email", "ip", "card", "phone")
+#: What the field tells apart: the base kinds, and two of its own.
+FIELD = (*KINDS, "name", "address")
 #: Tokens of a segment at most: an entity of more is none.
 MOST = 24
 #: Windows of each kind (and without base spans) that the field is fitted on, rounds and step of the fit, log-odds that
 #: an added span needs.
-SAMPLE_WINDOWS, ROUNDS, STEP, MARGIN = 240, 6, 0.3, 2.0
+SAMPLE_WINDOWS, ROUNDS, STEP, MARGIN = 240, 10, 0.3, 1.0
 
 # The base patterns.
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
@@ -41,7 +48,12 @@ CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
 TOKEN = re.compile(r"[A-Za-z]+|[0-9]+|\S")
-TRIGGER = re.compile(r"[0-9@]")
+DIGITAL = re.compile(r"[0-9@]")
+TITLES = ("Mr", "Mrs", "Ms", "Dr", "Prof")
+TRIGGER = re.compile(rf"[0-9@]|(?<![^\W_])(?:dot|{'|'.join(TITLES)})(?![^\W_])|[\[(](?:at|dot|\.)[\])]")
+WRITTEN = re.compile(r"[\w.%+-]+ ?[\[(]?(?:at|@)[\])]? ?[\w-]+(?: ?[\[(]?(?:dot|\.)[\])]? ?[\w-]+)+")
+PLACED = re.compile(r"[0-9]{1,4}[A-Za-z]?(?: [A-Z][a-z]+){2,3}")
+BEFORE = re.compile(r"([A-Za-z]+)[^A-Za-z\n]{0,2}$")
 SPACE = re.compile(r"\s")
 LINE = re.compile(r"[^\n]+")
 
@@ -96,7 +108,7 @@ def quads(text: str) -> Iterator[tuple[int, int]]:
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """(start, rank of the kind, end) of the base spans; matches that fail their test are dropped without a retry."""
     out = [(s, 0, e) for s, e in emails(text)]
-    if TRIGGER.search(text):
+    if DIGITAL.search(text):
         out += [(s, 1, e) for s, e in quads(text)]
         for m in CARD.finditer(text):
             if m.end() - m.start() >= 14 and 14 <= len(d := _digits(m[0])) <= 19 and luhn(d):
@@ -111,7 +123,7 @@ def islands(text: str) -> Iterator[tuple[int, int]]:
     """Runs of words that hold a digit or an @, separated by one white-space character each."""
     lo = hi = -1
     pos = 0
-    while m := TRIGGER.search(text, pos):
+    while m := DIGITAL.search(text, pos):
         start = m.start()
         while start > pos and not text[start - 1].isspace():
             start -= 1
@@ -159,10 +171,23 @@ def tokens(text: str, lo: int, hi: int) -> list[tuple[int, int]]:
     return [m.span() for m in TOKEN.finditer(text, lo, hi)]
 
 
+def shape(found: list[str]) -> str:
+    """The kinds of a segment's tokens: digits by number, words by case (markers as they are), other characters."""
+    out = []
+    for t in found:
+        if t[0].isdigit():
+            out.append(f"d{min(len(t), 5)}")
+        elif t.isalpha():
+            out.append(t.lower() if t in ("at", "dot") or t in TITLES else "U" if t.isupper() and len(t) > 1 else "X" if t[0].isupper() else "x")
+        else:
+            out.append(t)
+    return "".join(out)
+
+
 def features(text: str, start: int, end: int) -> list[str] | None:
     """Features of a whole segment; None for one that can be no entity."""
     s = text[start:end]
-    if not TRIGGER.search(s) or "\n" in s or s[-1] in " (+.-" or s[0] in " ).-":
+    if not TRIGGER.search(s) or "\n" in s or s[-1] in " (+.-[" or s[0] in " ).-]":
         return None
     digits = _digits(s)
     n, letters = len(digits), sum(map(str.isalpha, s))
@@ -176,27 +201,46 @@ def features(text: str, start: int, end: int) -> list[str] | None:
         if len(dots) == 4 and all(map(str.isdigit, dots)):
             out.append(f"quad{all(map(_small, dots)) if s.isascii() else False}")
         if 14 <= n <= 19:
-            out.append(f"card{luhn(digits) and not set(s) - set('0123456789 -')}")
+            out += [f"card{luhn(digits) and not set(s) - set('0123456789 -')}", f"luhn{luhn(digits)}"]
         if 10 <= n <= 15:
             out.append(f"phone{s[0] == '+'}{not set(s) - set('0123456789 ().-+')}{s.count('+') > 1}")
         out.append(f"marks{''.join(sorted(set(s) - set('0123456789')))[:6]}")
+    found = TOKEN.findall(s)
+    out.append(f"shape{shape(found)}" if len(found) <= 9 else "long")
+    if letters:
+        out += [f"first{found[0].lower()}", f"last{found[-1].lower()}"]
+        named = [t for t in found[1:] if t != "."]
+        out.append(f"titled{found[0] in TITLES and bool(named) and all(t[0].isupper() and t.isalpha() for t in named)}{min(len(named), 4)}")
+        out.append(f"written{WRITTEN.fullmatch(s) is not None}{n > 0}")
+        out.append(f"placed{PLACED.fullmatch(s) is not None}{len(found)}")
+    before = BEFORE.search(text, max(0, start - 20), start)
+    out.append(f"before{before[1].lower() if before else ''}")
     out.append(f"left{'w' if left.isalnum() else 's' if not left or left.isspace() else 'p'}")
     out.append(f"right{'w' if right.isalnum() else 's' if not right or right.isspace() else 'p'}")
     return out
 
 
-def ending(text: str, toks: list[tuple[int, int]], j: int) -> Iterator[tuple[int, list[str]]]:
-    """Where segments start that end before token j, and their features. The last token with a digit or an @ is in all."""
-    first = max(0, j - MOST)
-    last = next((i for i in range(j - 1, first - 1, -1) if text[toks[i][0]] in "0123456789@"), -1)
-    for i in range(first, last + 1):
+def triggers(text: str, toks: list[tuple[int, int]]) -> list[int]:
+    """For each border, the number of the last trigger token before it; -1 if there is none."""
+    out, last = [-1], -1
+    for n, (start, _) in enumerate(toks):
+        if TRIGGER.match(text, start):
+            last = n
+        out.append(last)
+    return out
+
+
+def ending(text: str, toks: list[tuple[int, int]], j: int, held: list[int]) -> Iterator[tuple[int, list[str]]]:
+    """Where segments start that end before token j, and their features. The last trigger is in all."""
+    for i in range(max(0, j - MOST), held[j] + 1):
         if (f := features(text, toks[i][0], toks[j - 1][1])) is not None:
             yield i, f
 
 
 def segments(text: str, toks: list[tuple[int, int]]) -> list[list[tuple[int, list[str]]]]:
     """For each token at which a segment may end (its number + 1): where segments start, and their features."""
-    return [list(ending(text, toks, j)) for j in range(len(toks) + 1)]
+    held = triggers(text, toks)
+    return [list(ending(text, toks, j, held)) for j in range(len(toks) + 1)]
 
 
 class Field:
@@ -204,6 +248,7 @@ class Field:
 
     def __init__(self, weights: dict[tuple[int, str], float] | None = None):
         self.weights = weights or {}
+        self.names = {f for _, f in self.weights}
         self.known: dict[tuple[str, ...], tuple[float, int]] = {}
 
     def score(self, kind: int, found: list[str]) -> float:
@@ -212,10 +257,10 @@ class Field:
 
     def typed(self, found: list[str]) -> tuple[float, int]:
         """The best kind for these features and its score less MARGIN; remembered, for few sets of features differ."""
-        if (got := self.known.get(key := tuple(found))) is None:
+        if (got := self.known.get(key := tuple([f for f in found if f in self.names]))) is None:
             if len(self.known) >= 50_000:
                 self.known.clear()
-            score, kind = max((self.score(k, found), -k) for k in range(len(KINDS)))
+            score, kind = max((self.score(k, found), -k) for k in range(len(FIELD)))
             self.known[key] = got = score - MARGIN, -kind
         return got
 
@@ -225,10 +270,11 @@ class Field:
         Uncut at any length: a token keeps a score, a border and a kind; features live while one border is settled."""
         if not self.weights:
             return []
+        held = triggers(text, toks)
         best, back, kinds = array("d", [0.0]), array("q", [0]), array("b", [-1])
         for j in range(1, len(toks) + 1):
             top, start, typed = best[j - 1], j - 1, -1
-            for i, found in ending(text, toks, j):
+            for i, found in ending(text, toks, j, held):
                 s, kind = self.typed(found)
                 if (s := best[i] + s) > top:
                     top, start, typed = s, i, kind
@@ -257,11 +303,21 @@ class Field:
             step = STEP / (1 + turn)
             for n, held, want in made:
                 self._ascend(n, held, want, step)
+        self.names = {f for _, f in self.weights}
         self.known.clear()
         return self
 
     def _ascend(self, n: int, held, want, step: float) -> None:
-        scores = [[[self.score(k, f) for k in range(len(KINDS))] for _, f in held[j]] for j in range(n + 1)]
+        scores = [[[self.score(k, f) for k in range(len(FIELD))] for _, f in held[j]] for j in range(n + 1)]
+        for i, j, kind, p in self.marginals(n, held, scores):
+            g = ((i, j, kind) in want) - p
+            if abs(g) > 1e-3:
+                for name in dict(held[j])[i]:
+                    self.weights[kind, name] = self.weights.get((kind, name), 0.0) + step * g
+
+    @staticmethod
+    def marginals(n: int, held, scores) -> list[tuple[int, int, int, float]]:
+        """(start, border after the end, kind, chance) of every segment and kind, by forward and backward sums."""
         ahead = [0.0] * (n + 1)  # log sums over segmentations of what comes before each border
         for j in range(1, n + 1):
             ahead[j] = _log_sum([ahead[j - 1]] + [ahead[i] + s for (i, _), each in zip(held[j], scores[j], strict=True) for s in each])
@@ -272,14 +328,12 @@ class Field:
             terms[j - 1].append(after[j])
             for (i, _), each in zip(held[j], scores[j], strict=True):
                 terms[i] += [after[j] + s for s in each]
-        for j in range(1, n + 1):
-            for (i, f), each in zip(held[j], scores[j], strict=True):
-                for kind, s in enumerate(each):
-                    p = exp(min(0.0, ahead[i] + s + after[j] - ahead[n]))
-                    g = ((i, j, kind) in want) - p
-                    if abs(g) > 1e-3:
-                        for name in f:
-                            self.weights[kind, name] = self.weights.get((kind, name), 0.0) + step * g
+        return [
+            (i, j, kind, exp(min(0.0, ahead[i] + s + after[j] - ahead[n])))
+            for j in range(1, n + 1)
+            for (i, _), each in zip(held[j], scores[j], strict=True)
+            for kind, s in enumerate(each)
+        ]
 
 
 def _log_sum(values: list[float]) -> float:
@@ -287,6 +341,63 @@ def _log_sum(values: list[float]) -> float:
     return top + log(sum(exp(v - top) for v in values))
 
 
+# Words that generated examples are made of.
+GIVEN = "Anna John Maria Peter Laura Paul Nina Mark Sofia David Julia Tom Elena Hugo Clara Felix".split()
+FAMILY = "Smith Novak Rossi Garcia Weber Martin Kowalski Jones Silva Meyer Brown Dubois Costa Fischer".split()
+PLACES = "Oak Mill Church Baker Green Park Lake Station Victoria Maple Hill River".split()
+WAYS = "Street Road Avenue Lane Drive Square Court Place St Rd Ave".split()
+ENDS = "com org net edu de fr es io".split()
+ASIDE = (
+    "on 2024-01-0{0}", "at 1{0}:30", "price {0}2.50 euro", "version {0}.2.3", "{0}2 of 30", "pages {0}10-995", "section {0}.{0}.1", "the dot on the map", "look at the dot",
+    "1,23{0},567", "order {0}2345678", "in 199{0} and 2003", "{0}.5 percent", "a {0}-year plan", "Prof of the year", "dot by dot", "{0}00 Green apples",
+)
+
+
+def examples(each: int, seed: int = 11, given: list[str] = GIVEN, family: list[str] = FAMILY, places: list[str] = PLACES) -> list[tuple[str, list[tuple[int, int, int]]]]:
+    """Windows (text, gold spans): `each` of every form that the patterns miss, between made-up words, and as many of
+    each kind of number or phrase that is no personal data."""
+    rng = random.Random(seed)
+    pick, some = rng.choice, lambda n: "".join(rng.choices("0123456789", k=n))
+    syllables = "ba ce di fo gu la me ni po ru sa te vi zo en ar".split()
+    word = lambda: "".join(rng.choices(syllables, k=rng.randint(1, 3)))
+
+    def card() -> str:
+        body = "4" + some(14)
+        return next(body + d for d in "0123456789" if luhn(body + d))
+
+    def forms() -> Iterator[tuple[int, str]]:
+        user, host, end = pick((word(), f"{pick(given).lower()}.{pick(family).lower()}", f"{word()}{some(2)}")), word(), pick(ENDS)
+        area, mid, last = str(rng.randint(2, 9)) + some(2), some(3), some(4)
+        for form in ("{} [at] {} [dot] {}", "{} (at) {} (dot) {}", "{} at {} dot {}", "{} @ {} . {}", "{}[at]{}.{}", "{} (at) {}.{}"):
+            yield 0, form.format(user, host, end)
+        quad = [str(rng.randint(0, 255)) for _ in range(4)]
+        yield 1, "[.]".join(quad)
+        yield 1, " . ".join(quad)
+        number = card()
+        yield 2, ".".join(number[i : i + 4] for i in range(0, 16, 4))
+        yield 2, "/".join(number[i : i + 4] for i in range(0, 16, 4))
+        for form in ("({}) {}-{}", "{}-{}-{}", "0{} {} {}", "{}.{}.{}", "({}) {} {}", "0{}/{}{}"):
+            yield 3, form.format(area, mid, last)
+        for title in TITLES:
+            yield 4, f"{title}{pick(('', '.'))} {pick((pick(given) + ' ', '', pick(given)[0] + '. '))}{pick(family)}"
+        way = pick(WAYS)
+        yield 5, f"{rng.randint(1, 300)}{pick(('', '', 'A', 'b'))} {pick(places)} {way}"
+        yield 5, f"{rng.randint(1, 99)} {pick(given)} {pick(family)} {way}"
+
+    out = []
+    for _ in range(each):
+        for kind, form in forms():
+            before = " ".join(word() for _ in range(rng.randint(0, 3)))
+            lead = f"{before} {pick(('', 'call ', 'mail ', 'from ', 'see ', 'to '))}".lstrip()
+            out.append((f"{lead}{form}{pick((' ', ', ', '. '))}{word()} {word()}", [(len(lead), kind, len(lead) + len(form))]))
+        out += [(f"{word()} {x.format(rng.randint(1, 9))} {word()}", []) for x in ASIDE]
+    return out
+
+
+#: Generated windows of each form that the field is fitted on.
+SAMPLE_FORMS = 20
+
+
 def windows_of(text: str) -> list[tuple[str, list[tuple[int, int, int]]]]:
     """Training windows of a text: islands of up to 160 characters with their gold spans, the first four that hold each
     kind and the first four without base spans."""
@@ -312,7 +423,7 @@ def fit(docs: DataFrame, text_col: str = "text") -> Field:
     """The field, fitted on at most SAMPLE_WINDOWS windows that hold each of KINDS, and as many without base spans.
 
     They are those of least hash among the windows of all documents, equal ones counted once, so a rare kind has its
-    windows however common another one is. A kind without any base span in a window of docs is never added."""
+    windows however common another one is. Generated windows, SAMPLE_FORMS of each form, come beside them."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         best: list[dict] = [{} for _ in range(len(KINDS) + 1)]
@@ -335,7 +446,7 @@ def fit(docs: DataFrame, text_col: str = "text") -> Field:
         least = found.where(F.col("kind") == k).select("key", "text", "gold").distinct().orderBy("key").limit(SAMPLE_WINDOWS)
         rows |= {r["key"]: r for r in least.collect()}
     windows = [(r["text"], [tuple(r["gold"][i : i + 3]) for i in range(0, len(r["gold"]), 3)]) for _, r in sorted(rows.items())]
-    return Field().fit(windows) if any(g for _, g in windows) else Field()
+    return Field().fit(windows + examples(SAMPLE_FORMS))
 
 
 def find(text: str, field: Field) -> list[tuple[int, int, int]]:
@@ -360,13 +471,13 @@ def find(text: str, field: Field) -> list[tuple[int, int, int]]:
 
 def find_pii(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", field: Field | None = None) -> DataFrame:
     """One row for each of docs: id, spans and base (kind, start, end in code points, end exclusive; by start, then
-    kind in the order of KINDS): all spans, and those of the patterns alone.
+    kind in the order of FIELD): all spans, and those of the patterns alone.
 
     Null counts as empty, which has no span. The field is fitted on docs unless given. Only id and text are read."""
     field = field or fit(docs, text_col)
 
     def make():
-        pack = lambda spans: [{"kind": KINDS[k], "start": s, "end": e} for s, k, e in spans]
+        pack = lambda spans: [{"kind": FIELD[k], "start": s, "end": e} for s, k, e in spans]
 
         def work(texts):
             return [[pack(find(t or "", field)) for t in texts], [pack(base_spans(t or "")) for t in texts]]

@@ -477,7 +477,7 @@ def test_pii_decoding_is_the_best_segmentation():
         own = [best(j - 1)]
         for i in range(max(0, j - pii.MOST), j):
             if (f := pii.features(text, toks[i][0], toks[j - 1][1])) is not None:
-                own += [best(i) + field.score(k, f) - pii.MARGIN for k in range(4)]
+                own += [best(i) + field.score(k, f) - pii.MARGIN for k in range(len(pii.FIELD))]
         return max(own)
 
     got = field.decode(text, toks)
@@ -492,7 +492,7 @@ def best_spans(field, text):
         options = [(best[j - 1][0], j - 1, None)]
         for i in range(max(0, j - pii.MOST), j):
             if (f := pii.features(text, toks[i][0], toks[j - 1][1])) is not None:
-                options += [(best[i][0] + field.score(k, f) - pii.MARGIN, i, (toks[i][0], k, toks[j - 1][1])) for k in range(4)]
+                options += [(best[i][0] + field.score(k, f) - pii.MARGIN, i, (toks[i][0], k, toks[j - 1][1])) for k in range(len(pii.FIELD))]
         s, i, span = max(options, key=lambda x: x[0])
         best.append((s, (best[i][1], span) if span else best[i][1]))
     out, at = [], best[-1][1]
@@ -539,6 +539,54 @@ def test_pii_rare_kinds_are_learnt(spark):
     assert field.weights.get((0, "at1"), 0) > 0.1
 
 
+def test_pii_chances_equal_enumeration():
+    """Forward and backward sums against all segmentations of a short text, one by one."""
+    import math
+
+    text = "a@b 1.2"
+    toks = pii.tokens(text, 0, len(text))
+    field = pii.Field({(k, f): 0.3 * k + w for k in range(len(pii.FIELD)) for f, w in (("bias", -0.4), ("digits0", 0.3), ("at1", 0.9), ("dots1", -0.2))})
+    held = pii.segments(text, toks)
+    scores = [[[field.score(k, f) for k in range(len(pii.FIELD))] for _, f in x] for x in held]
+
+    def ways(j):
+        if j == 0:
+            yield (), 0.0
+            return
+        for done, s in ways(j - 1):
+            yield done, s
+        for (i, _), each in zip(held[j], scores[j], strict=True):
+            for done, s in ways(i):
+                for kind, x in enumerate(each):
+                    yield (*done, (i, j, kind)), s + x
+
+    every = list(ways(len(toks)))
+    total = sum(math.exp(s) for _, s in every)
+    got = pii.Field.marginals(len(toks), held, scores)
+    assert len(every) > 500 and got
+    for i, j, kind, p in got:
+        assert abs(p - sum(math.exp(s) for done, s in every if (i, j, kind) in done) / total) < 1e-9
+
+
+def test_pii_forms_that_the_patterns_miss(spark, docs):
+    """Generated forms of other names and places, inside prose of the documents: recall and precision of each kind. The
+    documents themselves hold no such form, and nothing is added to them."""
+    field = pii.fit(docs)
+    texts = list(texts_of(docs).values())
+    assert all(pii.find(t, field) == pii.base_spans(t) for t in texts)
+    rng, found, right, wanted = random.Random(4), dict.fromkeys(range(6), 0), dict.fromkeys(range(6), 0), dict.fromkeys(range(6), 0)
+    held = pii.examples(12, 99, "Olga Ivan Rosa Karl Emma Louis".split(), "Becker Lopez Hansen Moreau Kim".split(), "Elm Bridge King Garden Castle".split())
+    for window, gold in held:
+        lead = " ".join(rng.choice(texts).split()[:8]) + " "
+        got = set(pii.find(lead + window, field))
+        want = {(s + len(lead), k, e + len(lead)) for s, k, e in gold}
+        for counts, spans in ((found, got - set(pii.base_spans(lead + window))), (wanted, want), (right, got & want)):
+            for _, k, _ in spans:
+                counts[k] += 1
+    for k in range(6):
+        assert wanted[k] >= 20 and right[k] >= 0.9 * wanted[k] and right[k] >= 0.9 * found[k], pii.FIELD[k]
+
+
 def test_pii_edges(edges):
     assert pii.find_pii(edges).count() == len(EDGES)
     assert pii.find_pii(edges.where("false")).count() == 0
