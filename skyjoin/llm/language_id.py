@@ -24,6 +24,8 @@ MOST_LANGUAGES = 2_000
 CACHE = 60_000
 UNKNOWN = "und"
 _SPACE = 0x20
+#: Stands between texts that are bundled in one go; valid text holds no lone surrogate. No n-gram reaches across it.
+_BORDER, _BORDER_CODE = "\ud800", 0x1FFFFF
 _CHUNK = 1 << 20
 
 _letters: np.ndarray | None = None
@@ -39,6 +41,7 @@ def letter_table() -> np.ndarray:
         for c in range(0x110000):
             if (x := chr(c)).isalpha():
                 table[c] = ord(x.lower()[0])
+        table[ord(_BORDER)] = _BORDER_CODE
         _letters = table
     return _letters
 
@@ -91,6 +94,9 @@ def profile(text: str | None) -> np.ndarray | None:
         if len(codes) >= GRAM:
             wide = codes.astype(np.int64)
             packed = wide[2:] | wide[1:-1] << 21 | wide[:-2] << 42
+            border = codes == _BORDER_CODE
+            if border.any():
+                packed = packed[~(border[2:] | border[1:-1] | border[:-2])]
             grams, counts = np.unique(packed, return_counts=True)
             for lo in range(0, len(grams), 4096):
                 piece = counts[lo : lo + 4096].astype(np.float32) @ _vectors_of(grams[lo : lo + 4096])
@@ -121,8 +127,8 @@ def prototypes(docs: DataFrame, text_col: str = "text", lang_col: str = "lang")
             texts: dict[str, list[str]] = {}
             for text, lang in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 texts.setdefault(lang, []).append(text)
-            for lang, some in texts.items():  # bundled together, since bundling is a sum
-                if (v := profile(" ".join(some))) is not None:
+            for lang, some in texts.items():  # in one go, since bundling is a sum
+                if (v := profile(f" {_BORDER} ".join(some))) is not None:
                     sums[lang] = sums.get(lang, 0.0) + np.asarray(v, np.float64)
             if len(sums) > MOST_LANGUAGES:
                 raise ValueError(f"over {MOST_LANGUAGES} languages")
@@ -173,7 +179,10 @@ def held_out(id_col: str = "doc_id") -> Column:
 
 
 def identify(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """Learns prototypes from the labelled rows that are not held out, then predicts every row."""
+    """Learns prototypes from the labelled rows that are not held out, then predicts every row.
+
+    Null text or text without letters is `und` with score 0 and teaches nothing, nor does a row with a null lang; rows that
+    repeat count as often; an empty table gives an empty result. Only id, text and lang are read."""
     known = prototypes(docs.where(~held_out(id_col)), text_col, lang_col)
     out = predict(docs, known, id_col, text_col)
     return out.select(id_col, held_out(id_col).alias("held_out"), "lang_pred", "score")

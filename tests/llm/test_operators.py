@@ -86,6 +86,25 @@ def test_language_profiles_are_bundles():
     assert np.array_equal(parts, language_id.profile("The quick brown fox, jumps  over"))
 
 
+def test_language_against_a_plain_version(spark, docs):
+    """Prototypes and predictions of the query, text by text in one process."""
+    import zlib
+
+    rows = docs.select("doc_id", "text", "lang").collect()
+    out = [zlib.crc32(str(r.doc_id).encode()) % 4 == 2 for r in rows]
+    sums = {}
+    for r, held in zip(rows, out, strict=True):
+        if not held and r.lang is not None and (v := language_id.profile(r.text)) is not None:
+            sums[r.lang] = sums.get(r.lang, 0.0) + v.astype(float)
+    got = language_id.prototypes(docs.where(~language_id.held_out()).repartition(3))
+    assert set(got) == set(sums) and all(np.allclose(got[k], sums[k] / np.linalg.norm(sums[k]), atol=1e-6) for k in sums)
+    found = {r.doc_id: r for r in language_id.identify(docs).collect()}
+    for r, held in zip(rows, out, strict=True):
+        v = language_id.profile(r.text)
+        best = max(sums, key=lambda k: v @ sums[k] / np.linalg.norm(sums[k])) if v is not None else "und"
+        assert (found[r.doc_id].lang_pred, found[r.doc_id].held_out) == (best, held)
+
+
 def test_language_edges(spark, edges):
     rows = {r.doc_id: r for r in language_id.identify(edges).collect()}
     assert all(rows[i].lang_pred == "und" and rows[i].score == 0 for i in (1, 2, 3, 9))
