@@ -222,6 +222,12 @@ add(
 _COVER = f"SELECT obs_id, count(*) AS cells FROM ({sql.zone_copies('FROM E')}) GROUP BY obs_id, ra, dec"
 add("c_cover_stats", lambda spark, d: metrics.cover_stats(catalog(spark, d, "E"), THETA, ZONES), f"{EO} SELECT round(avg(cells), 4) AS avg_cells, min(cells) AS min_cells, max(cells) AS max_cells, median(cells) AS median_cells FROM ({_COVER})")
 add("c_cover_healpix", lambda spark, d: metrics.cover_stats(catalog(spark, d, "E"), THETA, HealpixCells()))
+_RINGS = f"SELECT obs_id, count(*) AS cells FROM ({sql.healpix_copies('FROM E', 1.0, 3)}) GROUP BY obs_id, ra, dec"
+add(
+    "c_cover_rings",
+    lambda spark, d: metrics.cover_stats(catalog(spark, d, "E"), 1.0, HealpixCells(3, "inclusive")),
+    f"{EO} SELECT round(avg(cells), 4) AS avg_cells, min(cells) AS min_cells, max(cells) AS max_cells, median(cells) AS median_cells FROM ({_RINGS})",
+)
 add(
     "c_replication_bound",
     lambda spark, d: metrics.replication_bound(catalog(spark, d, "E"), THETA, ZONES),
@@ -267,6 +273,20 @@ def per_reference_sql(ref: str, sam: str, theta: float = THETA) -> str:
     return f"{sql.with_catalogs(ref, sam)} SELECT ref_id, count(*) AS matches, round(min(sep), 6) AS min_sep, round(max(sep), 6) AS max_sep FROM ({sql.pair_rows(ref, sam, theta)}) GROUP BY ref_id"
 
 
+def run_measures(spark: SparkSession, d: str) -> DataFrame:
+    """Measures of a run of E*O, as rows (measure, value): seconds, their spread, bytes redistributed, peak heap, speedups of
+    the orders of work, and the growth of a self-match with its volume."""
+    e, o = catalog(spark, d, "E"), catalog(spark, d, "O")
+    best = {name: metrics.best_of(lambda make=make: make(e, o, PUBLISHED), 3) for name, make in ORDERS_OF_WORK.items()}
+    rows = [(f"{name}_seconds", b["best"]) for name, b in best.items()] + [("one_pass_spread", best["one_pass"]["spread"])]
+    rows += [("sliced_over_one_pass", metrics.speedup(best["one_pass"]["best"], best["sliced"]["best"])), ("overlapped_over_sliced", metrics.speedup(best["sliced"]["best"], best["overlapped"]["best"]))]
+    rows += [("shuffle_bytes", metrics.shuffle_bytes(match.match_pairs(e, o, PUBLISHED.but(strategy="merge")))), ("peak_heap_bytes", max(metrics.peak_memory(spark).values()))]
+    rows += [(f"seconds_at_{n}", t) for n, t in metrics.volume_curve(o, lambda part: match.self_match(part, PUBLISHED), 2)]
+    return spark.createDataFrame([(k, float(v)) for k, v in rows], "measure string, value double")
+
+
+add("c_run_measures", run_measures)
+
 #: The published configuration: level 13 of the equal-area cells and a threshold of 0.0056 degrees; and a cheaper variant
 #: for comparison, zone cells about twice as wide.
 PUBLISHED, ZONED = MatchConfig(), MatchConfig(scheme=ZoneCells(0.0125))

@@ -4,7 +4,10 @@ from __future__ import annotations
 
 from math import asin, cos, degrees, floor, radians, sin
 
-from pyspark.sql import SparkSession
+import numpy as np
+import pandas as pd
+from pyspark.sql import Column, SparkSession
+from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
 from .cells import ZoneCells
@@ -62,3 +65,35 @@ def zone_cover(ra: float, dec: float, theta: float, scheme: ZoneCells = ZONES) -
         lo = floor((ra - wide) * b / 360)
         out += [k * 2**20 + p % b for p in range(lo, min(floor((ra + wide) * b / 360), lo + b - 1) + 1)]
     return out
+
+
+def cover_arrow(ra: Column, dec: Column, theta: float, scheme: ZoneCells = ZONES) -> Column:
+    """The zone cells of discs as an Arrow-batched function in numpy: a twin of ZoneCells.cells_over for tests and for
+    comparison. The built-in expressions stay inside generated code and are the ones to use."""
+    h, top = scheme.height, scheme.zones - 1
+
+    @F.pandas_udf("array<bigint>")
+    def covers(a: pd.Series, d: pd.Series) -> pd.Series:
+        a, d = a.to_numpy(float), d.to_numpy(float)
+        zone = lambda x: np.clip(np.floor((x + 90) / h), 0, top).astype(np.int64)
+        first, last = zone(d - theta - 1e-10), zone(d + theta + 1e-10)
+        with np.errstate(divide="ignore", invalid="ignore"):
+            reach = np.degrees(np.arcsin(np.minimum(1.0, np.sin(np.radians(theta)) / np.cos(np.radians(d))))) + 1e-10
+        wide = np.where(np.abs(d) + theta >= 90, 180.0, reach)
+        rows, cells = [], []
+        for step in range(int((last - first).max(initial=0)) + 1):  # zones of a disc, all discs at once
+            at = np.flatnonzero(first + step <= last)
+            k = first[at] + step
+            low = k * h - 90
+            bins = np.maximum(1, np.floor(np.cos(np.radians(np.minimum(90.0, np.maximum(np.abs(low), np.abs(low + h))))) * 360 / h)).astype(np.int64)
+            lo = np.floor((a[at] - wide[at]) * bins / 360).astype(np.int64)
+            many = np.minimum(np.floor((a[at] + wide[at]) * bins / 360).astype(np.int64), lo + bins - 1) - lo + 1
+            own = np.repeat(np.arange(len(at)), many)
+            place = lo[own] + np.arange(len(own)) - np.repeat(np.cumsum(many) - many, many)
+            rows.append(at[own])
+            cells.append(k[own] * 2**20 + place % bins[own])
+        rows, cells = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (rows, cells))
+        order = np.argsort(rows, kind="stable")
+        return pd.Series(np.split(cells[order], np.cumsum(np.bincount(rows, minlength=len(a)))[:-1]) if len(a) else [], dtype=object)
+
+    return covers(ra, dec)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from skyjoin.cells import HealpixCells, LatLonCells, ZoneCells
 from skyjoin.cells.healpix import gather, spread
-from skyjoin.sql import zone_cover
+from skyjoin.sql import cover_arrow, zone_cover
 
 BELT = math.degrees(math.asin(2 / 3))
 SPECIAL_DEC = [90.0, -90.0, 89.9999, -89.9999, BELT, -BELT, BELT - 0.003, BELT + 0.003, -BELT - 0.4, 89.0, -89.7, 0.0]
@@ -111,6 +111,13 @@ def test_scalar_zone_cover(spark):
         assert sorted(r.c) == sorted(zone_cover(r.ra, r.dec, 0.0056))
 
 
+def test_arrow_twin_of_the_cover(spark):
+    z = ZoneCells()
+    rows = spark.createDataFrame([(i, r, d) for i, r, d, _, _ in discs(0.0056, 300)], "i int, ra double, dec double").distinct().where("abs(dec) < 89.99")
+    both = rows.select(F.sort_array(z.cells_over(F.col("ra"), F.col("dec"), 0.0056)).alias("a"), F.sort_array(cover_arrow(F.col("ra"), F.col("dec"), 0.0056)).alias("b"))
+    assert both.where("a <> b").count() == 0 and both.count() > 200
+
+
 def test_bad_parameters():
     with pytest.raises(ValueError):
         HealpixCells(30)

@@ -9,7 +9,7 @@ from skyjoin import catalogue
 from .conftest import SF
 from .oracle import compare
 
-SLOW = {"w13_breakdown"}
+SLOW = {"w13_breakdown", "c_run_measures"}
 
 
 @pytest.mark.parametrize("name", sorted(set(catalogue.QUERIES) - SLOW))
