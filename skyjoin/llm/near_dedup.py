@@ -27,7 +27,7 @@ MANTISSA = 10
 PER_BAND = 4
 BANDS = REGISTERS // PER_BAND
 #: Members of a cluster beyond which its buckets are compared one by one, and rows of a block; a task holds two blocks.
-CLUSTER, BLOCK = 4_000, 500
+CLUSTER, BLOCK = 4_000, 250
 #: Standard deviations that an estimate may lie under the threshold and still be verified.
 SLACK = 5.0
 WORD_CACHE = 150_000
