@@ -3,6 +3,7 @@
 from .base import Cells
 from .healpix import HealpixCells
 from .latlon import LatLonCells
+from .triangles import TriangleCells
 from .zones import ZoneCells
 
-__all__ = ["Cells", "HealpixCells", "LatLonCells", "ZoneCells"]
+__all__ = ["Cells", "HealpixCells", "LatLonCells", "TriangleCells", "ZoneCells"]

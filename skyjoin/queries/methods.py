@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .. import metrics
-from ..cells import Cells, HealpixCells, LatLonCells, ZoneCells
+from ..cells import Cells, HealpixCells, LatLonCells, TriangleCells, ZoneCells
 from ..fixtures import THETA, catalog
 from ..operators import baselines, match
 from ..operators.match import MatchConfig, points
@@ -48,6 +48,7 @@ for _name, _config in {
     "m_match_zone": MatchConfig(scheme=ZONES),
     "m_match_healpix": MatchConfig(),
     "m_match_latlon": MatchConfig(scheme=LatLonCells(0.01)),
+    "m_match_triangles": MatchConfig(scheme=TriangleCells(10)),
     "m_match_level11": MatchConfig(scheme=HealpixCells(11)),
     "m_match_level12": MatchConfig(scheme=HealpixCells(12)),
     "m_match_level14": MatchConfig(scheme=HealpixCells(14)),

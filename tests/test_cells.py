@@ -8,7 +8,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from skyjoin.cells import HealpixCells, LatLonCells, ZoneCells
+from skyjoin.cells import HealpixCells, LatLonCells, TriangleCells, ZoneCells
 from skyjoin.cells.healpix import gather, spread
 from skyjoin.sql import cover_arrow, zone_cover
 
@@ -35,7 +35,7 @@ def discs(theta: float, n: int = 600, seed: int = 5):
 
 @pytest.mark.parametrize(
     "scheme,theta",
-    [(HealpixCells(13), 0.0056), (HealpixCells(6), 1.0), (HealpixCells(3), 5.0), (HealpixCells(4), 4.0), (HealpixCells(2), 1.5), (HealpixCells(9), 0.2), (HealpixCells(20), 0.0001), (HealpixCells(0), 2.0), (HealpixCells(13, "inclusive"), 0.0056), (HealpixCells(5), 40.0), (ZoneCells(), 0.0056), (ZoneCells(3.0), 5.0), (LatLonCells(0.7), 1.0)],
+    [(HealpixCells(13), 0.0056), (HealpixCells(6), 1.0), (HealpixCells(3), 5.0), (HealpixCells(4), 4.0), (HealpixCells(2), 1.5), (HealpixCells(9), 0.2), (HealpixCells(20), 0.0001), (HealpixCells(0), 2.0), (HealpixCells(13, "inclusive"), 0.0056), (HealpixCells(5), 40.0), (ZoneCells(), 0.0056), (ZoneCells(3.0), 5.0), (LatLonCells(0.7), 1.0), (TriangleCells(5), 1.0), (TriangleCells(12), 0.0056), (TriangleCells(1), 30.0)],
     ids=str,
 )
 def test_cover_holds_the_disc(spark, scheme, theta):
