@@ -744,3 +744,18 @@ def test_pipeline(spark, docs):
     for _, f in corpus_pipeline.STAGES[:-1]:
         stage = f(spark, stage, SF)
         assert stage.columns == docs.columns
+
+
+def test_pipeline_edges(spark, edges):
+    """Nulls, empty and long texts, repeats and clashing columns through all stages, and an empty table."""
+    import corpus_pipeline
+
+    for docs in (edges, edges.where("false")):
+        for _, stage in corpus_pipeline.STAGES[:-1]:
+            out = stage(spark, docs, SF)
+            assert out.columns == edges.columns
+            docs = spark.createDataFrame(out.collect(), edges.schema)
+        last = corpus_pipeline.STAGES[-1][1](spark, docs, SF)
+        assert last.count() == docs.count() and last.columns[:2] == ["doc_id", "n_tokens"]
+        kept = {r.doc_id for r in docs.collect()}
+        assert not kept & {1, 4} and len(kept) == docs.count()  # copies of 2 and 5; ids once
