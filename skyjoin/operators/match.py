@@ -88,12 +88,13 @@ def match_pairs(ref: DataFrame, sam: DataFrame, config: MatchConfig = MatchConfi
         return both.select("ref_id", "sam_id", separation_of(config.formula).alias("sep_deg"))
     r, s = points(ref, "ref", *extra, *((radius,) if radius else ())), points(sam, "sam", *extra)
     near = F.abs(F.timestamp_diff("MICROSECOND", F.col(f"ref_{time_col}"), F.col(f"sam_{time_col}"))) <= int(time_tol * 1e6) if time_tol is not None else None
-    first = {"smaller": lambda: choose_reference(ref, sam), "larger": lambda: not choose_reference(ref, sam), "first": lambda: True, "second": lambda: False}[config.build_ref]() or radius
+    sizes = plan_bytes(r), plan_bytes(s)  # of what is shipped
+    first = {"smaller": sizes[0] <= sizes[1], "larger": sizes[0] > sizes[1], "first": True, "second": False}[config.build_ref] or radius
     theta = F.col(f"ref_{radius}") if radius else config.theta
     side, other = ("ref", "sam") if first else ("sam", "ref")
     copied, kept = (r, s) if first else (s, r)
     sides = lambda a, b: (replicate(a, theta, config.scheme, f"{side}_ra", f"{side}_dec"), assign_cell(b, config.scheme, f"{other}_ra", f"{other}_dec"))
-    hot = config.hot or (LARGE_CELL if SPLIT_BYTES < plan_bytes(r) + plan_bytes(s) < UNKNOWN else None)
+    hot = config.hot or (LARGE_CELL if SPLIT_BYTES < sum(sizes) < UNKNOWN else None)
     if hot is None:
         return join_cells(*sides(copied, kept), theta, config.strategy, config.formula, near)
     from ..plans.workload import sampled_histogram, split_hot_cells
