@@ -248,3 +248,14 @@ def test_phases_and_even_splits(spark):
     assert own.where("n > 1").count() == 0
     by_cell = [plan.copies.where(f"sid % 3 = {i}").join(plan.single, "sid").where(match.close(THETA)).count() for i in range(3)]
     assert sum(by_cell) == 7524  # the union over cells is the whole
+
+
+def test_one_door_to_all_orders(spark):
+    from skyjoin.plans.orders import ORDERS, match_in_order
+
+    e, o = catalog(spark, SF, "E"), catalog(spark, SF, "O")
+    want = ids(match.match_pairs(e, o))
+    for order in ORDERS:
+        assert ids(match_in_order(e, o, order, level=12, slices=3, bins=4, bits=8)) == want
+    with pytest.raises(ValueError, match="no order"):
+        match_in_order(e, o, "none")
