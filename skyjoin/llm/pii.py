@@ -36,6 +36,8 @@ KINDS = ("email", "ip", "card", "phone")
 FIELD = (*KINDS, "name", "address")
 #: Tokens of a segment at most: an entity of more is none.
 MOST = 24
+#: Blanks inside a segment at most. What starts with a letter must also hold an @, a written-out at or dot, or a title.
+MOST_SPACES = 6
 #: Windows of each kind (and without base spans) that the field is fitted on, rounds and step of the fit, log-odds that
 #: an added span needs.
 SAMPLE_WINDOWS, ROUNDS, STEP, MARGIN = 240, 10, 0.3, 1.0
@@ -53,6 +55,7 @@ TITLES = ("Mr", "Mrs", "Ms", "Dr", "Prof")
 TRIGGER = re.compile(rf"[0-9@]|(?<![^\W_])(?:dot|{'|'.join(TITLES)})(?![^\W_])|[\[(](?:at|dot|\.)[\])]")
 WRITTEN = re.compile(r"[\w.%+-]+ ?[\[(]?(?:at|@)[\])]? ?[\w-]+(?: ?[\[(]?(?:dot|\.)[\])]? ?[\w-]+)+")
 PLACED = re.compile(r"[0-9]{1,4}[A-Za-z]?(?: [A-Z][a-z]+){2,3}")
+MARKED = re.compile(r"@|(?<![^\W_])dot(?![^\W_])|[\[(](?:at|dot|\.)[\])]")
 BEFORE = re.compile(r"([A-Za-z]+)[^A-Za-z\n]{0,2}$")
 SPACE = re.compile(r"\s")
 LINE = re.compile(r"[^\n]+")
@@ -187,7 +190,9 @@ def shape(found: list[str]) -> str:
 def features(text: str, start: int, end: int) -> list[str] | None:
     """Features of a whole segment; None for one that can be no entity."""
     s = text[start:end]
-    if not TRIGGER.search(s) or "\n" in s or s[-1] in " (+.-[" or s[0] in " ).-]":
+    if s[-1] in " (+.-[" or s[0] in " ).-]" or s.count(" ") > MOST_SPACES or "\n" in s or not TRIGGER.search(s):
+        return None
+    if s[0].isalpha() and not MARKED.search(s) and not s.startswith(TITLES):
         return None
     digits = _digits(s)
     n, letters = len(digits), sum(map(str.isalpha, s))
@@ -395,7 +400,7 @@ def examples(each: int, seed: int = 11, given: list[str] = GIVEN, family: list[s
 
 
 #: Generated windows of each form that the field is fitted on.
-SAMPLE_FORMS = 20
+SAMPLE_FORMS = 30
 
 
 def windows_of(text: str) -> list[tuple[str, list[tuple[int, int, int]]]]:
