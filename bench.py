@@ -24,7 +24,7 @@ SF_DIR, CPUS = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.enviro
 HEADLINE = [*CASES, "w10_truth"]
 BESIDE = [f"{name}_zones" for name in CASES]
 BESIDE += ["m_match_healpix", "m_match_zone", "m_sliced", "m_overlapped", "m_two_level", "m_larger_ref", "b_interval", "b_zone_band", "b_single_cell", "m_rdd"]
-RUNS, BESIDE_RUNS = 5, 2
+RUNS, BESIDE_RUNS = 5, 1
 
 
 def rounded(found: dict, digits: int = 3) -> dict:
@@ -37,7 +37,7 @@ def measures(spark: SparkSession, took: dict[str, float]) -> dict:
     out: dict = {"options": {}, "phase_shares": {}, "interval_first_pass_share": {}, "shuffle_bytes": {}}
     for name in ("w1_self_small", "w4_small_mid", "w8_mid_large"):
         r, s = (sides[c] for c in CASES[name])
-        each = {order: min(metrics.timed(lambda make=make: make(r, s, PUBLISHED)) for _ in range(3)) for order, make in ORDERS_OF_WORK.items()}
+        each = {order: min(metrics.timed(lambda make=make: make(r, s, PUBLISHED)) for _ in range(2)) for order, make in ORDERS_OF_WORK.items()}
         out["options"][name] = {"sliced_over_one_pass": round(metrics.speedup(each["one_pass"], each["sliced"]), 2), "overlapped_over_sliced": round(metrics.speedup(each["sliced"], each["overlapped"]), 2)}
         phases = metrics.phase_breakdown(r, s, THETA, PUBLISHED.scheme)
         out["phase_shares"][name] = rounded({k: v / sum(phases.values()) for k, v in phases.items()})
