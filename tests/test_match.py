@@ -259,3 +259,14 @@ def test_one_door_to_all_orders(spark):
         assert ids(match_in_order(e, o, order, level=12, slices=3, bins=4, bits=8)) == want
     with pytest.raises(ValueError, match="no order"):
         match_in_order(e, o, "none")
+
+
+def test_nested_bands_lose_no_pair(spark):
+    """Radii below and above a band's least height, points on bands' borders and poles; not all pairs are tested."""
+    rows = [(i, ra, dec) for i, (ra, dec) in enumerate((a, d) for a in (0.0, 0.004, 359.999) for d in (-90.0, -89.995, -0.01, 0.0, 0.01, 0.5, 1.0, 45.0, 90.0))]
+    df = spark.createDataFrame(rows, "obs_id bigint, ra double, dec double")
+    every = df.toDF("ref_id", "ref_ra", "ref_dec").crossJoin(df.toDF("sam_id", "sam_ra", "sam_dec"))
+    for theta in (0.0, 0.005, 0.5, 95.0):
+        want = {tuple(r) for r in every.where(match.close(theta)).select("ref_id", "sam_id").collect()}
+        assert want == {tuple(r) for r in baselines.baseline_nested(df, df, theta).select("ref_id", "sam_id").collect()}
+    assert "band" in baselines.baseline_nested(df, df, 0.5)._jdf.queryExecution().optimizedPlan().toString()
