@@ -270,3 +270,23 @@ def test_nested_bands_lose_no_pair(spark):
         want = {tuple(r) for r in every.where(match.close(theta)).select("ref_id", "sam_id").collect()}
         assert want == {tuple(r) for r in baselines.baseline_nested(df, df, theta).select("ref_id", "sam_id").collect()}
     assert "band" in baselines.baseline_nested(df, df, 0.5)._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_temporary_tables_end_with_their_block(spark):
+    from pathlib import Path
+
+    from skyjoin.scratch import cut, temporary
+
+    kept = cut(spark.range(3), "kept")
+    with temporary():
+        inside = cut(spark.range(3), "inside")
+        path = Path(inside.inputFiles()[0].removeprefix("file://")).parent
+        assert inside.count() == 3
+    assert not path.exists() and kept.count() == 3
+
+
+@pytest.mark.parametrize("name", ["w12_options", "w14_order", "w15_level_theta"])
+def test_counts_are_no_plan_of_many_matches(spark, name):
+    from skyjoin import catalogue
+
+    assert "Join" not in catalogue.QUERIES[name](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
