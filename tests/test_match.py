@@ -290,3 +290,28 @@ def test_counts_are_no_plan_of_many_matches(spark, name):
     from skyjoin import catalogue
 
     assert "Join" not in catalogue.QUERIES[name](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_breakdowns_time_once_what_one_catalog_decides(spark, monkeypatch):
+    """All phases and passes of all cases are there, and every pair is found in the runs that are timed."""
+    a, b = sky(spark, (10, 20), (10.001, 20), (200, -60)), sky(spark, (10, 20.001), (200, -60), (300, 5))
+    catalogs, cases = {"A": a, "B": b}, list(itertools.product("AB", repeat=2))
+    ran, run, key = [], metrics.run, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+    before = spark.conf.get(key)
+
+    def kept(df):
+        ran.append((df.columns, df.count()))
+        return run(df)
+
+    monkeypatch.setattr(metrics, "run", kept)
+    phases = metrics.phase_breakdowns(catalogs, cases, THETA, HealpixCells())
+    assert list(phases) == cases and all(len(p) == 7 and min(p.values()) >= 0 for p in phases.values())
+    assert len(ran) == 4 * 4 + len(cases)  # reads, cells, dealt and sorted cells of either side of two catalogs; matches
+    pairs = [match.match_pairs(catalogs[r], catalogs[s]).count() for r, s in cases]
+    assert [n for columns, n in ran if "sep_deg" in columns] == pairs
+    ran.clear()
+    turns = metrics.iteration_breakdowns(catalogs, cases, THETA, ZoneCells(), passes=3)
+    assert list(turns) == cases and all(len(t) == 3 and min(t) > 0 for t in turns.values())
+    found = [n for _, n in ran]
+    assert len(found) == 3 * len(cases) and sum(found) == sum(pairs)
+    assert spark.conf.get(key) == before
